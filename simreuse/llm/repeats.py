@@ -25,11 +25,13 @@ from simreuse.session import ship
 _BYTE = mix(odd_constants(256, 77))
 
 
+def byte_values(parts: list[bytes]) -> tuple[np.ndarray, np.ndarray]:
+    """Offsets and one 64-bit value for each byte."""
+    return np.concatenate([[0], np.cumsum([len(x) for x in parts])]).astype(np.int64), _BYTE[np.frombuffer(b"".join(parts), np.uint8)]
+
+
 def byte_symbols(text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
-    """Row offsets and one 64-bit value for each UTF-8 byte."""
-    raw = np.frombuffer(b"".join(text.cast(pa.binary()).to_pylist()), np.uint8)
-    sizes = pc.binary_length(text).to_numpy(zero_copy_only=False)
-    return np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), _BYTE[raw]
+    return byte_values(text.cast(pa.binary()).to_pylist())
 
 
 @dataclass(frozen=True)
@@ -69,7 +71,7 @@ class Windows:
 
 #: Fixed by what the operators promise: 35 words and 100 bytes.
 WORD_WINDOWS = Windows(35, 6, word_hashes)
-BYTE_WINDOWS = Windows(100, 10, byte_symbols)
+BYTE_WINDOWS = Windows(100, 24, byte_symbols)
 
 
 def place_rows(docs: DataFrame, windows: Windows) -> DataFrame:
