@@ -78,7 +78,8 @@ def features(w: Column, n_buckets: int) -> Column:
 def bucket_weights(docs: DataFrame, trusted: DataFrame, n_buckets: int = 1 << 14) -> np.ndarray:
     """Integer weights by bucket. ``trusted`` holds the doc_id of every trusted document."""
     flags = trusted.select(F.col("doc_id").alias("_id")).where("_id is not null").distinct().withColumn("_t", F.lit(1))
-    flat = docs.select(F.col("doc_id").alias("_d"), F.col("text").alias("_x")).join(flags, F.col("_d") == F.col("_id"), "left")
+    # Always one exchange of the texts by id: the list of trusted documents grows with the corpus.
+    flat = docs.select(F.col("doc_id").alias("_d"), F.col("text").alias("_x")).join(flags.hint("merge"), F.col("_d") == F.col("_id"), "left")
     rows = flat.select(F.coalesce("_t", F.lit(0)).alias("t"), F.explode(features(words(F.col("_x")), n_buckets)).alias("b")).groupBy("b").agg(F.count("*").alias("raw"), F.sum("t").alias("good")).collect()  # at most n_buckets rows
     raw, good = np.zeros(n_buckets), np.zeros(n_buckets)
     for r in rows:
