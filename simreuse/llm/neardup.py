@@ -8,8 +8,9 @@ XOR estimates the similarity, and pairs that may reach the threshold are confirm
 the confirmed links follow. A second round then compares, inside buckets that still hold several components, the
 members of different components, so that no link between components is lost and no bucket is paired out in full.
 
-With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6; the screen, 0.65, lies over seven
-standard deviations below the threshold.
+With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6; the screen, 0.7, lies five
+standard deviations below the threshold. The second round, whose pairs mostly lie close under the threshold, screens
+at 0.75, which a pair at 85 % misses with probability 2e-4.
 
 Defined results: null, empty and blank texts have an empty set and link with nothing; fewer words than a shingle
 form one shingle; repeated rows are copies like any other; ties of ids do not matter; an empty table gives an empty
@@ -40,17 +41,17 @@ class Plan:
     percent: int = 85
     bands: int = 28
     rows: int = 6
-    screen: float = 0.65
+    screen: float = 0.7
+    screen_rest: float = 0.75
     seed: int = 11
 
     @property
     def samples(self) -> int:
         return self.bands * self.rows
 
-    @property
-    def most_odd(self) -> int:
-        """Odd bits between two sketches at the screening similarity."""
-        bits, flips = 64 * WORDS64, 2 * self.samples * (1 - self.screen)
+    def most_odd(self, screen: float) -> int:
+        """Odd bits between two sketches at a screening similarity."""
+        bits, flips = 64 * WORDS64, 2 * self.samples * (1 - screen)
         return math.floor(bits / 2 * (1 - math.exp(-2 * flips / bits)))
 
 
@@ -117,13 +118,18 @@ def signatures(docs: DataFrame, plan: Plan) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_shingles long, m1 long, m2 long, bands array<long>, " + ", ".join(f"{n} long" for n in names))
 
 
+def _near(x: str, y: str, plan: Plan, screen: float):
+    """Sizes and sketches of two sides allow the threshold."""
+    odd = sum((F.bit_count(F.col(f"s{i}_{x}").bitwiseXOR(F.col(f"s{i}_{y}"))) for i in range(WORDS64)), F.lit(0))
+    n, m = F.col(f"n_shingles_{x}"), F.col(f"n_shingles_{y}")
+    return (100 * F.least(n, m) >= plan.percent * F.greatest(n, m)) & (odd <= plan.most_odd(screen))
+
+
 def _screened(pairs: DataFrame, reps: DataFrame, plan: Plan) -> DataFrame:
     """Pairs whose sizes and sketches allow the threshold."""
-    names = [f"s{i}" for i in range(WORDS64)]
-    side = lambda x: reps.select(F.col("doc_id").alias(f"{x}_id"), F.col("n_shingles").alias(f"{x}_n"), *[F.col(n).alias(f"{x}_{n}") for n in names])
-    odd = sum((F.bit_count(F.col(f"a_{n}").bitwiseXOR(F.col(f"b_{n}"))) for n in names), F.lit(0))
-    near = (100 * F.least("a_n", "b_n") >= plan.percent * F.greatest("a_n", "b_n")) & (odd <= plan.most_odd)
-    return pairs.join(side("a"), F.col("a") == F.col("a_id")).join(side("b"), F.col("b") == F.col("b_id")).where(near).select("a", "b")
+    names = ["doc_id", "n_shingles", *[f"s{i}" for i in range(WORDS64)]]
+    side = lambda x: reps.select(*[F.col(n).alias(f"{n}_{x}") for n in names])
+    return pairs.join(side("a"), F.col("a") == F.col("doc_id_a")).join(side("b"), (F.col("b") == F.col("doc_id_b")) & _near("a", "b", plan, plan.screen)).select("a", "b")
 
 
 def _confirmed(pairs: DataFrame, docs: DataFrame, plan: Plan) -> DataFrame:
@@ -164,14 +170,18 @@ def near_duplicates(docs: DataFrame, plan: Plan = Plan()) -> DataFrame:
     named = components(links)
 
     # The second round: buckets that hold more than one component.
+    sketch = [f"s{i}" for i in range(WORDS64)]
     own = reps.select("doc_id", "n_shingles", "bands").join(named, F.col("doc_id") == F.col("node"), "left").select("doc_id", "n_shingles", "bands", F.coalesce("component", "doc_id").alias("c"))
-    keyed = own.select("doc_id", "n_shingles", "c", F.explode("bands").alias("key"))
+    keyed = own.select("doc_id", "n_shingles", "c", "bands", F.posexplode("bands").alias("band", "key"))
     mixed = keyed.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select(F.col("key").alias("k"))
-    open_rows = cut(keyed.join(mixed, F.col("key") == F.col("k"), "left_semi"), "open")
+    # Sizes and sketches are compared inside the join, so that it gives only pairs that may be links.
+    open_rows = cut(keyed.join(mixed, F.col("key") == F.col("k"), "left_semi").join(reps.select(F.col("doc_id").alias("_r"), *sketch), F.col("doc_id") == F.col("_r")).drop("_r"), "open")
     x, y = (open_rows.select(*[F.col(n).alias(f"{n}_{s}") for n in open_rows.columns]) for s in "xy")
-    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & (100 * F.least("n_shingles_x", "n_shingles_y") >= plan.percent * F.greatest("n_shingles_x", "n_shingles_y"))
+    # A pair counts in the first band that it shares.
+    earlier = F.exists(F.zip_with(F.slice("bands_x", F.lit(1), F.col("band_x")), F.slice("bands_y", F.lit(1), F.col("band_x")), lambda p, q: p == q), lambda same: same)
+    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & _near("x", "y", plan, plan.screen_rest) & ~earlier
     others = x.join(y, near).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
-    more = cut(_confirmed(_screened(others, reps, plan), docs, plan), "links")
+    more = cut(_confirmed(others, docs, plan), "links")
     named = components(links.unionAll(more))
     return classes.join(named, F.col("rep") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))
 
