@@ -41,6 +41,7 @@ class Windows:
     width: int
     gram: int
     symbols: Callable[[pa.Array], tuple[np.ndarray, np.ndarray]]
+    piece: int = 4 << 20  # bytes of text that are worked on at a time
 
     def places(self, text: pa.Array, rolling: Rolling) -> tuple[np.ndarray, ...]:
         """Arrays mark, digest, row, start, count of all places of the rows."""
@@ -71,7 +72,7 @@ class Windows:
 
 #: Fixed by what the operators promise: 35 words and 100 bytes.
 WORD_WINDOWS = Windows(35, 6, word_hashes)
-BYTE_WINDOWS = Windows(100, 24, byte_symbols)
+BYTE_WINDOWS = Windows(100, 24, byte_symbols, 1 << 20)
 
 
 def place_rows(docs: DataFrame, windows: Windows) -> DataFrame:
@@ -80,7 +81,7 @@ def place_rows(docs: DataFrame, windows: Windows) -> DataFrame:
 
     def run(batches):
         rolling = Rolling()
-        for b in slices(batches, "text"):
+        for b in slices(batches, "text", windows.piece):
             mark, digest, row, start, count = windows.places(b.column(1), rolling)
             yield pa.RecordBatch.from_arrays([pa.array(mark, pa.int64()), pa.array(digest, pa.int64()), b.column(0).take(pa.array(row, pa.int64())), pa.array((start << 32) + count, pa.int64())], ["mark", "digest", "doc_id", "span"])
 
@@ -133,7 +134,7 @@ def window_digests(table: DataFrame, windows: Windows) -> DataFrame:
 
     def run(batches):
         one, two = Rolling(), Rolling(41)
-        for b, raw in unpacked(batches):
+        for b, raw in unpacked(batches, windows.piece):
             ends, values = windows.symbols(pa.array(raw, pa.binary()).cast(pa.string()))
             per, starts, counts = spans_of(b, "probe")
             row = np.repeat(np.arange(b.num_rows), np.diff(per))
