@@ -31,7 +31,7 @@ from simreuse.llm.repeats import BYTE_WINDOWS, Windows, byte_values, covered, pa
 from simreuse.session import cut, ship
 
 SHARD = 1 << 17
-MOST_CUTS = 400
+MOST_CUTS = 20_000
 
 
 def suffix_array(symbols: np.ndarray) -> np.ndarray:
