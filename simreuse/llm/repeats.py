@@ -71,7 +71,7 @@ class Windows:
 
 
 #: Fixed by what the operators promise: 35 words and 100 bytes.
-WORD_WINDOWS = Windows(35, 6, word_hashes)
+WORD_WINDOWS = Windows(35, 6, word_hashes, 2 << 20)
 BYTE_WINDOWS = Windows(100, 24, byte_symbols, 1 << 20)
 
 
