@@ -44,9 +44,8 @@ def core(word: str) -> str:
     return word.lower()
 
 
-def features(word: str, lexicon: dict[str, tuple[int, ...]]) -> list[int]:
-    """Hashed feature numbers of a word; lexicon entries have numbers of their own at the end of the table."""
-    w = core(word)
+def features(w: str, lexicon: dict[str, tuple[int, ...]]) -> list[int]:
+    """Hashed feature numbers of a word's core; lexicon entries have numbers of their own at the end of the table."""
     named = [f"={w}"] + [f"<{w[:k]}" for k in (1, 2, 3)] + [f"{w[-k:]}>" for k in (1, 2, 3)]
     named += [w[i : i + 2] for i in range(len(w) - 1)] + [w[i : i + 3] for i in range(len(w) - 2)]
     return [zlib.crc32(x.encode()) & ((1 << BITS) - 1) for x in named] + [(1 << BITS) + k for k in lexicon.get(w, ())]
@@ -85,8 +84,11 @@ class Field:
     transitions: np.ndarray
     start: np.ndarray
 
-    def emissions(self, word: str) -> np.ndarray:
-        return self.weights[features(word, self.lexicon)].sum(0)
+    def emissions(self, cores: list[str]) -> np.ndarray:
+        """(cores, labels): summed weights of the features of each."""
+        lists = [features(w, self.lexicon) for w in cores]
+        first = np.cumsum([0, *map(len, lists)])[:-1]
+        return np.add.reduceat(self.weights[[x for f in lists for x in f]], first, axis=0)
 
 
 def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]], labels: list[str], rounds: int = 40, rate: float = 0.1, decay: float = 1e-4, most_words: int = 60_000, seed: int = 3) -> Field:
@@ -110,7 +112,7 @@ def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]
         sequences.append((ws, tags))
         size += len(ws)
     vocabulary = {w: i for i, w in enumerate(dict.fromkeys(w for ws, _ in sequences for w in ws))}
-    lists = [features(w, lexicon) for w in vocabulary]
+    lists = [features(core(w), lexicon) for w in vocabulary]
     flat, owner = np.concatenate([np.array(x) for x in lists]), np.repeat(np.arange(len(lists)), [len(x) for x in lists])
     first = np.concatenate([[0], np.cumsum([len(x) for x in lists])[:-1]])
     ids, tags = np.zeros((len(sequences), SEQ), np.int64), np.zeros((len(sequences), SEQ), np.int64)
@@ -141,7 +143,8 @@ def fit(docs: DataFrame, sample_docs: int = 120, share: float = 2e-4) -> Field |
     """Train on documents with text and lang. The lexicon counts all of them; the weights see the sample."""
     known = docs.select("text", "lang").where("text is not null and lang is not null")
     counts = known.select("lang", F.explode(F.transform(word_column(F.col("text")), F.lower)).alias("w")).groupBy("lang", "w").count()
-    totals = {r["lang"]: r["n"] for r in known.select("lang", F.size(word_column(F.col("text"))).alias("n")).groupBy("lang").agg(F.sum("n").alias("n")).collect() if r["n"]}
+    sizes = known.select("lang", F.size(word_column(F.col("text"))).alias("n")).groupBy("lang").agg(F.sum("n").alias("n"), F.count("*").alias("docs")).collect()
+    totals, counts_of = {r["lang"]: r["n"] for r in sizes if r["n"]}, {r["lang"]: r["docs"] for r in sizes}
     labels = sorted(totals)
     if not labels:
         return None
@@ -151,12 +154,15 @@ def fit(docs: DataFrame, sample_docs: int = 120, share: float = 2e-4) -> Field |
         if has_letter(r["w"]):
             w = core(r["w"])
             lexicon[w] = tuple(sorted({*lexicon.get(w, ()), labels.index(r["lang"])}))
-    texts = []
-    for x in labels:
-        for r in known.where(F.col("lang") == x).orderBy(F.xxhash64("text"), "text").limit(sample_docs).collect():
-            ws = [w for w in r["text"].split() if has_letter(w)]
-            if ws:
-                texts.append((x, ws))
+    # A seeded share of each language, a little more than the sample, so that what is collected does not grow.
+    h = F.pmod(F.xxhash64("doc_id", "text"), F.lit(1 << 30))
+    drawn = F.coalesce(*[F.when(F.col("lang") == x, h < F.lit(int(min(1.0, (2 * sample_docs + 20) / counts_of[x]) * (1 << 30)))) for x in labels])
+    texts, taken = [], dict.fromkeys(labels, 0)
+    for r in sorted(docs.where("text is not null and lang is not null").where(drawn).select(h.alias("h"), "text", "lang").collect()):
+        ws = [w for w in r["text"].split() if has_letter(w)]
+        if ws and taken[r["lang"]] < sample_docs:
+            taken[r["lang"]] += 1
+            texts.append((r["lang"], ws))
     return train(texts, lexicon, labels) if texts else None
 
 
@@ -166,7 +172,18 @@ class Labeller:
     most = 400_000
 
     def __init__(self, field: Field):
-        self.field, self.known = field, {}
+        self.field, self.known, self.table = field, {}, np.zeros((0, len(field.labels)), np.float32)
+
+    def rows(self, words: list[str]) -> np.ndarray:
+        """The table row of each word, -1 for words without a letter."""
+        cores = [core(w) for w in words]
+        if len(self.known) > self.most:
+            self.known, self.table = {}, self.table[:0]
+        new = [w for w in dict.fromkeys(cores) if w and w not in self.known]
+        if new:
+            self.known.update(zip(new, range(len(self.known), len(self.known) + len(new))))
+            self.table = np.concatenate([self.table, self.field.emissions(new).astype(np.float32)])
+        return np.array([self.known[w] if w else -1 for w in cores])
 
     def posteriors(self, text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
         """Offsets of the letter words of all rows and their posteriors."""
@@ -175,15 +192,8 @@ class Labeller:
         if not len(flat):
             return np.zeros(len(text) + 1, np.int64), np.zeros((0, k))
         coded = flat.dictionary_encode()
-        runs = coded.dictionary.to_pylist()
-        if len(self.known) > self.most:
-            self.known.clear()
-        for w in runs:
-            if w not in self.known:
-                self.known[w] = self.field.emissions(w) if has_letter(w) else None
-        rows = [self.known[w] for w in runs]
-        letters = np.array([r is not None for r in rows])
-        table = np.array([np.zeros(k) if r is None else r for r in rows])
+        rows = self.rows(coded.dictionary.to_pylist())
+        letters, table = rows >= 0, self.table[rows] if len(self.table) else np.zeros((len(rows), k))
         which = coded.indices.to_numpy(zero_copy_only=False)
         kept = letters[which]
         ends = np.concatenate([[0], np.cumsum(kept)])[ends]
