@@ -169,7 +169,7 @@ class ChunkEncoder:
     The memory of runs is emptied when it is full.
     """
 
-    most = 1 << 19
+    most = 1 << 18
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -253,8 +253,9 @@ def write_shards(docs: DataFrame, path: str, folder: str, shard_tokens: int = SH
         if held:
             yield flush()
 
-    ordered = token_rows(docs, path, end).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
-    ordered.mapInArrow(run, "part int, shard int, n_tokens long, image binary").write.parquet(folder)
+    # Ranges are found on the ids alone, before the texts are encoded, so each text is encoded once.
+    ordered = docs.select("doc_id", "text").repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    token_rows(ordered, path, end).mapInArrow(run, "part int, shard int, n_tokens long, image binary").write.parquet(folder)
 
 
 def read_shards(spark: SparkSession, folder: str) -> DataFrame:
