@@ -26,7 +26,7 @@ from simreuse.llm.hashing import slices
 from simreuse.session import ship
 
 LONG = 128
-MOST_KNOWN = 200_000
+MOST_KNOWN = 400_000
 
 ENCODE = """
 WITH RECURSIVE steps(step, piece, pos, token) AS (
