@@ -65,10 +65,10 @@ def pick_next(n_candidates: int, current: int, probe: Callable[[int], float], on
     for k in range(current + 1, n_candidates):
         a = probe(k)
         seen.append(a)
-        if (now < 0.5 and a > 0 and a >= 1.5 * now) or (now >= 0.5 and a - now >= 0.1 - 1e-12):
+        if (now < 0.5 and a > 0 and a >= 1.5 * now - 1e-12) or (now >= 0.5 and a - now >= 0.1 - 1e-12):
             return k
     for k, a in enumerate(seen, current + 1):
-        if now > 0 and a >= 1.1 * now:
+        if now > 0 and a >= 1.1 * now - 1e-12:
             return k
     return n_candidates - 1 if on_exhausted == "last" else current
 
