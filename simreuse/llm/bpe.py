@@ -26,7 +26,7 @@ from simreuse.llm.hashing import slices
 from simreuse.session import ship
 
 LONG = 128
-MOST_KNOWN = 400_000
+MOST_KNOWN = 120_000
 
 ENCODE = """
 WITH RECURSIVE steps(step, piece, pos, token) AS (
@@ -92,7 +92,7 @@ class PieceEncoder:
         import regex
 
         self.ranks, self.split, self.long = read_ranks(path), regex.compile(pattern).findall, long
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "256MB"})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "128MB"})
         a, b, merged = [], [], []
         for token, rank in self.ranks.items():
             for i in range(1, len(token)):
