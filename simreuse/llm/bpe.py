@@ -162,6 +162,7 @@ def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
                 n.append(sum(g[1] for g in got))
                 coded.append(hashlib.sha256(" ".join([g[0] for g in got]).encode()).hexdigest())
                 decoded.append(hashlib.sha256(b"".join([g[2] for g in got])).hexdigest())
+            del split, pieces, got
             yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(coded), pa.array(decoded)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
 
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")

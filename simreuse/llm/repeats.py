@@ -19,7 +19,7 @@ import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from simreuse.llm.hashing import U, Rolling, mix, odd_constants, slices, sliding_min, word_hashes
+from simreuse.llm.hashing import U, Rolling, mix, odd_constants, release, slices, sliding_min, word_hashes
 from simreuse.session import ship
 
 _BYTE = mix(odd_constants(256, 77))
@@ -113,6 +113,7 @@ def unpacked(batches: Iterator[pa.RecordBatch], most: int = 4 << 20) -> Iterator
                 j += 1
             yield batch.slice(i, j - i), out
             i = j
+    release()
 
 
 def covered(n: int, starts: np.ndarray, counts: np.ndarray, width: int) -> np.ndarray:
