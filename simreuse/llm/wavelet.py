@@ -22,7 +22,6 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-import pyarrow.compute as pc
 import zstandard
 from pyspark import TaskContext
 from pyspark.sql import DataFrame, SparkSession
@@ -169,7 +168,7 @@ class ChunkEncoder:
     The memory of runs is emptied when it is full.
     """
 
-    most = 1 << 18
+    most = 1 << 17
 
     def __init__(self, path: str):
         from tokenizers import Tokenizer
@@ -241,21 +240,25 @@ def write_shards(docs: DataFrame, path: str, folder: str, shard_tokens: int = SH
             image = dump(ids, doc_ids, np.cumsum(sizes))
             return pa.RecordBatch.from_arrays([pa.array([part], pa.int32()), pa.array([shard - 1], pa.int32()), pa.array([len(ids)], pa.int64()), pa.array([image], pa.binary())], ["part", "shard", "n_tokens", "image"])
 
-        for b in batches:
-            sizes = pc.binary_length(b.column(1)).to_numpy(zero_copy_only=False).astype(np.int64) // 2
-            doc_ids, raw, a = b.column(0).to_numpy(), b.column(1).to_pylist(), 0
-            while a < len(raw):
-                z = min(len(raw), a + 1 + int(np.searchsorted(np.cumsum(sizes[a:]), max(0, shard_tokens - size))))
-                held.append((doc_ids[a:z], sizes[a:z], b"".join(raw[a:z])))
-                size, a = size + int(sizes[a:z].sum()), z
+        encoder = ChunkEncoder.of_worker(path)
+        for b in slices(batches, "text", 2 << 20):
+            ends, ids = encoder.encode(b.column(1))
+            ids = np.insert(ids, ends[1:], end).astype("<u2")
+            ends = ends + np.arange(len(ends))
+            doc_ids, sizes, a = b.column(0).to_numpy(), np.diff(ends), 0
+            while a < len(sizes):
+                z = min(len(sizes), a + 1 + int(np.searchsorted(ends[a + 1 :] - ends[a], max(0, shard_tokens - size))))
+                held.append((doc_ids[a:z], sizes[a:z], ids[ends[a] : ends[z]].tobytes()))
+                size, a = size + int(ends[z] - ends[a]), z
                 if size >= shard_tokens:
                     yield flush()
         if held:
             yield flush()
 
     # Ranges are found on the ids alone, before the texts are encoded, so each text is encoded once.
-    ordered = docs.select("doc_id", "text").repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
-    token_rows(ordered, path, end).mapInArrow(run, "part int, shard int, n_tokens long, image binary").write.parquet(folder)
+    ship(spark)
+    ordered = docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).repartitionByRange(n, "doc_id").sortWithinPartitions("doc_id")
+    ordered.mapInArrow(run, "part int, shard int, n_tokens long, image binary").write.parquet(folder)
 
 
 def read_shards(spark: SparkSession, folder: str) -> DataFrame:
