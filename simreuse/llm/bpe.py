@@ -3,9 +3,10 @@
 A text is split by the tokenizer's pattern. Each distinct piece of a partition is encoded once: pieces that are
 tokens take their rank; for the others DuckDB holds (piece, position, token) rows and the merge table of all
 (left, right, merged) with merged = rank of the joined bytes. A recursive query joins neighbours to the merge table
-and contracts each piece's leftmost pair of least rank, until no piece changes. A second query aggregates the tokens'
-bytes in the order of positions, which decodes. Pieces of more than ``LONG`` bytes, whose rows would grow with the
-square of their length, are merged with a heap to the same result.
+and contracts each piece's leftmost pair of least rank, until no piece changes; positions are numbered anew in each
+step, so neighbours are found by equality of one integer. A second query aggregates the tokens' bytes in the order of
+positions, which decodes. Pieces of more than ``LONG`` bytes, whose rows would grow with the square of their length,
+are merged with a heap to the same result.
 
 Defined results: null and empty texts have no tokens and decode to nothing; repeated rows are encoded alike; an
 empty table gives an empty result; other columns of the input are kept unless an output has their name.
@@ -17,7 +18,9 @@ import base64
 import hashlib
 import heapq
 from collections.abc import Iterable
+from itertools import chain
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -25,29 +28,29 @@ from pyspark.sql import functions as F
 from simreuse.llm.hashing import slices
 from simreuse.session import ship
 
-LONG = 128
-MOST_KNOWN = 120_000
+LONG = 128  # at most 256, the room for positions in a key
+MOST_KNOWN = 80_000
+MOST_ROWS = 1 << 20
 
+#: key = piece * 256 + position; pair = left * 2^32 + right; a least ``choice`` is the leftmost pair of least rank.
 ENCODE = """
-WITH RECURSIVE steps(step, piece, pos, token) AS (
-    SELECT 0, piece, pos, token FROM start
+WITH RECURSIVE steps(step, key, token) AS (
+    SELECT 0::SMALLINT, key, token FROM start
     UNION ALL
-    SELECT step + 1, piece, pos, CASE WHEN pos = best.pos THEN best.rank ELSE token END
-    FROM (
-        SELECT step, piece, pos, token, before,
-               min(CASE WHEN rank IS NOT NULL THEN {rank: rank, pos: pos} END) OVER (PARTITION BY piece) AS best
+    SELECT (s.step + 1)::SMALLINT, s.key - (s.key > c.at)::INT, CASE WHEN s.key = c.at THEN c.merged ELSE s.token END
+    FROM steps s JOIN (
+        SELECT piece, (piece << 8) + (choice & 255)::INT AS at, (choice >> 8)::INT AS merged
         FROM (
-            SELECT s.*, m.merged AS rank
-            FROM (SELECT step, piece, pos, token, lead(token) OVER w AS next, lag(pos) OVER w AS before
-                  FROM steps WINDOW w AS (PARTITION BY piece ORDER BY pos)) s
-            LEFT JOIN merges m ON m.a = s.token AND m.b = s.next
+            SELECT x.key >> 8 AS piece, min((m.merged << 8) | (x.key & 255)) AS choice
+            FROM steps x JOIN steps y ON y.key = x.key + 1 JOIN merges m ON m.pair = (x.token::BIGINT << 32) + y.token
+            GROUP BY x.key >> 8
         )
-    )
-    WHERE best IS NOT NULL AND before IS DISTINCT FROM best.pos
+    ) c ON c.piece = s.key >> 8
+    WHERE s.key <> c.at + 1
 )
-SELECT piece, list(token ORDER BY pos) AS tokens
-FROM steps WHERE (piece, step) IN (SELECT (piece, max(step)) FROM steps GROUP BY piece)
-GROUP BY piece ORDER BY piece
+SELECT key, token
+FROM steps JOIN (SELECT key >> 8 AS piece, max(step) AS step FROM steps GROUP BY key >> 8) final ON final.piece = key >> 8 AND final.step = steps.step
+ORDER BY key
 """
 DECODE = "SELECT piece, string_agg(hex, '' ORDER BY pos) AS hex FROM coded JOIN vocabulary USING (token) GROUP BY piece ORDER BY piece"
 
@@ -93,19 +96,20 @@ class PieceEncoder:
 
         self.ranks, self.split, self.long = read_ranks(path), regex.compile(pattern).findall, long
         self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "128MB"})
-        a, b, merged = [], [], []
+        pair, merged = [], []
         for token, rank in self.ranks.items():
             for i in range(1, len(token)):
                 x, y = self.ranks.get(token[:i]), self.ranks.get(token[i:])
                 if x is not None and y is not None:
-                    a.append(x), b.append(y), merged.append(rank)
-        self._table("merges", {"a": a, "b": b, "merged": merged})
-        self._table("vocabulary", {"token": list(self.ranks.values()), "hex": [t.hex() for t in self.ranks]})
+                    pair.append((x << 32) + y), merged.append(rank)
+        self._table("merges", pair=np.array(pair, np.int64), merged=np.array(merged, np.int64))
+        self._table("vocabulary", token=np.fromiter(self.ranks.values(), np.int32, len(self.ranks)), hex=[t.hex() for t in self.ranks])
+        self.of_byte = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
         self.known: dict[str, tuple[str, int, bytes]] = {}
+        self.older: dict[str, tuple[str, int, bytes]] = {}
 
-    def _table(self, name: str, columns: dict) -> None:
-        rows = pa.table({k: pa.array(v, pa.string() if k == "hex" else pa.int64()) for k, v in columns.items()})
-        self.db.register("incoming", rows)
+    def _table(self, name: str, **columns) -> None:
+        self.db.register("incoming", pa.table(columns))
         self.db.execute(f"CREATE OR REPLACE TABLE {name} AS SELECT * FROM incoming")
         self.db.unregister("incoming")
 
@@ -113,24 +117,46 @@ class PieceEncoder:
         """Token ids of nonempty pieces."""
         out = [[self.ranks[p]] if p in self.ranks else merge_long(p, self.ranks) if len(p) > self.long else [] for p in pieces]
         open_ones = [i for i, ids in enumerate(out) if not ids]
-        for k in range(0, len(open_ones), 4000):
-            part = open_ones[k : k + 4000]
-            self._table("start", {"piece": [i for i in part for _ in pieces[i]], "pos": [j for i in part for j in range(len(pieces[i]))], "token": [self.ranks[pieces[i][j : j + 1]] for i in part for j in range(len(pieces[i]))]})
-            for piece, tokens in self.db.execute(ENCODE).fetchall():
-                out[piece] = tokens
+        # The recursion makes at most len^2 / 2 rows of a piece; that bounds how many go together.
+        rows = np.cumsum([len(pieces[i]) ** 2 for i in open_ones])
+        lo = 0
+        while lo < len(open_ones):
+            hi = max(lo + 1, int(np.searchsorted(rows, (rows[lo - 1] if lo else 0) + MOST_ROWS, "right")))
+            for i, tokens in zip(open_ones[lo:hi], self._merged([pieces[i] for i in open_ones[lo:hi]])):
+                out[i] = tokens
+            lo = hi
         return out
 
+    def _merged(self, pieces: list[bytes]) -> list[list[int]]:
+        n = np.array([len(p) for p in pieces])
+        piece = np.repeat(np.arange(len(pieces)), n)
+        pos = np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)
+        self._table("start", key=(piece * 256 + pos).astype(np.int32), token=self.of_byte[np.frombuffer(b"".join(pieces), np.uint8)])
+        got = self.db.execute(ENCODE).fetchnumpy()
+        ends = np.cumsum(np.bincount(got["key"] >> 8, minlength=len(pieces))).tolist()
+        tokens = got["token"].tolist()
+        return [tokens[a:b] for a, b in zip([0, *ends], ends)]
+
     def decode(self, ids: list[list[int]]) -> list[bytes]:
-        self._table("coded", {"piece": [i for i, x in enumerate(ids) for _ in x], "pos": [j for x in ids for j in range(len(x))], "token": [t for x in ids for t in x]})
+        n = np.array([len(x) for x in ids], np.int64)
+        self._table("coded", piece=np.repeat(np.arange(len(ids)), n), pos=np.arange(n.sum()), token=np.fromiter(chain.from_iterable(ids), np.int32, n.sum()))
         found = dict(self.db.execute(DECODE).fetchall())
         return [bytes.fromhex(found.get(i, "")) for i in range(len(ids))]
 
     def look_up(self, pieces: Iterable[str]) -> dict[str, tuple[str, int, bytes]]:
-        """piece -> ids as text, their number, decoded bytes."""
-        distinct = set(pieces)
+        """piece -> ids as text, their number, decoded bytes.
+
+        Two generations of pieces are remembered, so that those in use outlive those seen once.
+        """
         if len(self.known) > MOST_KNOWN:
-            self.known = {}
-        new = [p for p in distinct if p not in self.known]
+            self.known, self.older = {}, self.known
+        new = []
+        for p in set(pieces):
+            if p not in self.known:
+                if p in self.older:
+                    self.known[p] = self.older[p]
+                else:
+                    new.append(p)
         if new:
             ids = self.ids([p.encode() for p in new])
             for p, x, raw in zip(new, ids, self.decode(ids)):
