@@ -15,6 +15,30 @@ def unfold(inputs: DataFrame, spec: ConvSpec) -> DataFrame:
     return inputs.select("input_id", "batch_id", F.posexplode(patches).alias("row_id", "cells")).withColumn("row_id", F.col("row_id").cast("long"))
 
 
+def unfold_arrow(inputs: DataFrame, spec: ConvSpec, most: int = 256) -> DataFrame:
+    """The same rows by numpy, ``most`` inputs at a time: faster where patches overlap much. Cells must not be null."""
+    import numpy as np
+    import pyarrow as pa
+
+    from simreuse.operators.reuse import arrow_lists, matrix
+    from simreuse.session import ship
+
+    ship(inputs.sparkSession)
+    index = np.array([list(p) for p in spec.index()], np.int64)
+    names, n = ["input_id", "batch_id", "row_id", "cells"], len(index)
+
+    def run(batches):
+        for batch in batches:
+            for a in range(0, batch.num_rows, most):
+                b = batch.slice(a, most)
+                of = pa.array(np.repeat(np.arange(b.num_rows), n))
+                rows = matrix(b.column(2))[:, index].reshape(-1, index.shape[1])
+                yield pa.RecordBatch.from_arrays([b.column(0).take(of), b.column(1).take(of), pa.array(np.tile(np.arange(n), b.num_rows)), arrow_lists(rows)], names)
+
+    kinds = dict(inputs.dtypes)
+    return inputs.select("input_id", "batch_id", "cells").mapInArrow(run, f"input_id {kinds['input_id']}, batch_id {kinds['batch_id']}, row_id long, cells {kinds['cells']}")
+
+
 def _literal(p: list[int]):
     import numpy as np
 

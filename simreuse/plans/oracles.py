@@ -9,7 +9,9 @@ EMBEDDINGS = "e AS (SELECT vec_id AS input_id, vec_id // 100 AS batch_id, unnest
 
 
 def text(table: str = "documents", key: str = "doc_id", column: str = "text") -> str:
-    return f"""c AS (SELECT {key} AS input_id, {key} // 100 AS batch_id, p, CASE WHEN p < length({column}) THEN unicode(substr({column}, p + 1, 1)) % 128 END AS code FROM {table}, range(0, 64) r(p)),
+    return f"""texts AS (SELECT {key}::BIGINT AS key, CASE WHEN length({column}) > 0 THEN regexp_extract_all({column}, '(?s).{{1,64}}') ELSE [''] END AS x FROM {table}),
+pieces AS (SELECT key, unnest(x) AS piece, unnest(range(0, len(x))) AS n FROM texts),
+c AS (SELECT (key << 24) + n AS input_id, key // 100 AS batch_id, p, CASE WHEN p < length(piece) THEN unicode(substr(piece, p + 1, 1)) % 128 END AS code FROM pieces, range(0, 64) r(p)),
 inputs AS (SELECT input_id, batch_id, ch * 64 + p AS i, coalesce((code * (2 * ch + 3)) % 17 - 8, 0)::BIGINT AS v FROM c, range(0, 8) s(ch))"""
 
 

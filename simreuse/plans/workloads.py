@@ -47,7 +47,7 @@ def source(name: str, spark: SparkSession, sf_dir: str) -> tuple[DataFrame, int]
     if name == "image":
         return unfold.unfold(inputs.embeddings(spark, sf_dir), inputs.IMAGE), inputs.IMAGE.row_len
     if name == "text":
-        return unfold.unfold(inputs.text(spark, sf_dir), inputs.TEXT), inputs.TEXT.row_len
+        return unfold.unfold_arrow(inputs.text(spark, sf_dir), inputs.TEXT), inputs.TEXT.row_len
     if name == "events":
         return unfold.as_rows(inputs.event_windows(spark, sf_dir)), 8
     if name == "lineitem":
@@ -64,12 +64,14 @@ CELLS = {
 }
 Q: dict = {}
 S: dict = {}
+SMALL: dict = {}  # SQL that is too slow on whole tables of text; tests run it on a small folder
+SLOW_SQL = {"rc_grid_text", "sig_text", "rc_per_document", "rc_per_page"}
 
 
 def add(name, query, oracle=None):
     Q[name] = query
     if oracle:
-        S[name] = oracle
+        (SMALL if name in SLOW_SQL else S)[name] = oracle
 
 
 # Remaining ratio over grids of block length and planes -------------------------------------------------------------
@@ -210,13 +212,13 @@ add("approx_rc", lambda s, d: measures.approx_remaining_ratio(_signed(s, d)[0]))
 
 
 def _rc_long(name, key, column, spark, sf_dir):
-    rows = unfold.unfold(inputs.text(spark, sf_dir, name, key, column), inputs.TEXT)
-    signed = reuse.sign(rows, ReuseConfig(20, 8, scope="input"), inputs.TEXT.row_len)
+    rows = unfold.unfold_arrow(inputs.text(spark, sf_dir, name, key, column), inputs.TEXT)
+    signed = reuse.sign(rows, ReuseConfig(20, 8, scope="input"), inputs.TEXT.row_len).withColumn("scope_key", F.shiftright("input_id", inputs.PIECE_BITS))
     return measures.group_counts(signed).groupBy(F.col("scope_key").alias("input_id")).agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_clusters"))
 
 
 for _n, _t, _k, _c in (("rc_per_document", "documents", "doc_id", "text"), ("rc_per_page", "pages", "page_id", "html")):
-    add(_n, partial(_rc_long, _t, _k, _c), f"{sql.signed(sql.patches(sql.text(_t, _k, _c), inputs.TEXT), ReuseConfig(20, 8, scope='input'))} SELECT input_id, count(*) AS n_vectors, count(DISTINCT (block_id, sig)) AS n_clusters FROM sigs GROUP BY 1")
+    add(_n, partial(_rc_long, _t, _k, _c), f"{sql.signed(sql.patches(sql.text(_t, _k, _c), inputs.TEXT), ReuseConfig(20, 8, scope='input'))} SELECT input_id >> {inputs.PIECE_BITS} AS input_id, count(*) AS n_vectors, count(DISTINCT (block_id, sig)) AS n_clusters FROM sigs GROUP BY 1")
 
 
 # Forward and backward ----------------------------------------------------------------------------------------------

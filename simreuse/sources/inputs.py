@@ -12,6 +12,7 @@ from simreuse.config import ConvSpec
 from simreuse.functions.numbers import ONE
 
 TEXT_LEN, TEXT_CHANNELS = 64, 8
+PIECE_BITS = 24
 IMAGE = ConvSpec(8, 8, 1, 3, 3, 1)
 VOLUME = ConvSpec(4, 4, 4, 3, 3, 1)
 VOLUME_STRIDE2 = ConvSpec(4, 4, 4, 2, 2, 2)
@@ -34,11 +35,18 @@ def embeddings(spark: SparkSession, sf_dir: str, batch: int = 100) -> DataFrame:
 
 
 def text(spark: SparkSession, sf_dir: str, name: str = "documents", key: str = "doc_id", column: str = "text", batch: int = 100) -> DataFrame:
-    """The first characters of a text, eight small integer channels for each; short texts are padded with zeros."""
+    """Whole texts in pieces of ``TEXT_LEN`` characters, each one input of eight small integer channels a character.
+
+    input_id = key * 2^``PIECE_BITS`` + number of the piece. The last piece is padded with zeros; a null or empty text
+    is one piece of zeros.
+    """
     df = table(spark, sf_dir, name, [key, column])
-    code = F.transform(F.sequence(F.lit(1), F.lit(TEXT_LEN)), lambda i: F.when(i <= F.char_length(column), F.ascii(F.substring(F.col(column), i, F.lit(1))) % 128))
+    pieces = F.regexp_extract_all(column, F.lit(f"(?s).{{1,{TEXT_LEN}}}"), F.lit(0))
+    df = df.select(F.col(key).cast("long").alias("key"), F.posexplode_outer(pieces).alias("n", "piece"))
+    code = F.transform(F.sequence(F.lit(1), F.lit(TEXT_LEN)), lambda i: F.when(i <= F.char_length("piece"), F.ascii(F.substring(F.col("piece"), i, F.lit(1))) % 128))
     cells = F.flatten(F.array(*[F.transform("code", _channel(k)) for k in range(TEXT_CHANNELS)]))
-    return df.withColumn("code", code).select(F.col(key).cast("long").alias("input_id"), F.floor(F.col(key) / batch).cast("long").alias("batch_id"), cells.alias("cells"))
+    ids = F.shiftleft("key", PIECE_BITS) + F.coalesce("n", F.lit(0))
+    return df.withColumn("code", code).select(ids.alias("input_id"), F.floor(F.col("key") / batch).cast("long").alias("batch_id"), cells.alias("cells"))
 
 
 def _channel(k: int):

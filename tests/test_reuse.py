@@ -177,3 +177,26 @@ def test_plans_exchange_no_unfolded_rows(spark):
     y, _, _ = reuse.forward(rows, weights(n, 4), ReuseConfig(9, 8, lookup="broadcast"))
     plan = y._jdf.queryExecution().executedPlan().toString()
     assert "Exchange" not in plan and "Cartesian" not in plan and "NestedLoop" not in plan
+
+
+def test_whole_texts_against_sql(spark, tmp_path):
+    """Texts of several pieces, with null, empty and non-ASCII ones: every query on texts equals its SQL."""
+    import duckdb
+
+    texts = [None, "", "a", "x" * 64, "y" * 65, "line one\nline two " * 12, "gr\u00fc\u00dfe \U0001f600 " * 20, "x" * 64]
+    for name, key, column in (("documents", "doc_id", "text"), ("pages", "page_id", "html")):
+        spark.createDataFrame(list(enumerate(texts)), f"{key} long, {column} string").coalesce(1).write.parquet(str(tmp_path / f"{name}.parquet"))
+    db = duckdb.connect()
+    for name in ("documents", "pages"):
+        db.execute(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet/*.parquet'")
+    assert set(workloads.SMALL) == workloads.SLOW_SQL
+    for name in (*workloads.SMALL, "zero_share", "unfold_text"):
+        got = workloads.Q[name](spark, str(tmp_path))
+        want = db.execute({**workloads.S, **workloads.SMALL}[name]).df()
+        columns = sorted(want.columns)
+        assert sorted(got.columns) == columns
+        key = lambda rows: sorted(tuple(round(float(v), 9) for v in r) for r in rows)
+        assert key(got.select(*columns).collect()) == key(want[columns].itertuples(index=False)), name
+    rows = workloads.inputs.text(spark, str(tmp_path))
+    same = unfold.unfold(rows, workloads.inputs.TEXT).exceptAll(unfold.unfold_arrow(rows, workloads.inputs.TEXT))
+    assert same.count() == 0
