@@ -130,9 +130,16 @@ def _sigs(name, cfg, spark, sf_dir):
 for _n, _src, _cfg in (("sig_embeddings_row", "embeddings", ROW), ("sig_embeddings_blocks", "embeddings", BLOCKS), ("sig_events", "events", EVENT_CFG), ("sig_text", "text", ReuseConfig(20, 10))):
     add(_n, partial(_sigs, _src, _cfg), f"{sql.signed(CELLS[_src], _cfg)} SELECT input_id, row_id, scope_key, block_id, sig FROM sigs")
 add("sig_lineitem", lambda s, d: _sigs("lineitem", ReuseConfig(4, 6, scope="across"), s, d).groupBy("sig").agg(F.count("*").alias("n")), f"{sql.signed(CELLS['lineitem'], ReuseConfig(4, 6, scope='across'))} SELECT sig, count(*) AS n FROM sigs GROUP BY 1")
+add("planes_fixed_point", lambda s, d: _planes(s, ROW), f"SELECT h, i, {sql.bell_sql(f"'{ROW.seed}:' || h || ':' || i")}::BIGINT AS g FROM range(0, {ROW.n_planes}) a(h), range(0, {ROW.sub_len}) b(i)")
 add("sig_scale_invariant", lambda s, d: _scaled(s, d), f"{sql.signed(CELLS['embeddings'], ROW)} SELECT count(*) AS n_rows, 0::BIGINT AS n_changed FROM sigs")
 
 
+def _planes(spark, cfg):
+    """The fixed-point planes of a configuration, cell by cell."""
+    each = spark.range(cfg.n_planes).select(F.col("id").alias("h"), F.explode(F.sequence(F.lit(0).cast("long"), F.lit(cfg.sub_len - 1).cast("long"))).alias("i"))
+    return each.select("h", "i", bell_column(F.concat_ws(":", F.lit(cfg.seed), "h", "i")).alias("g"))
+
+
 def _scaled(spark, sf_dir):
     """Ids of rows and of the same rows times three: none may differ."""
     rows, n = source("embeddings", spark, sf_dir)
