@@ -8,6 +8,10 @@ from simreuse.llm import bpe, mixing, neardup, quality, suffix
 from simreuse.llm.queries import pattern, tokenizer, trusted
 from simreuse.session import work_folder
 
+#: Near copies of the second stage: five words, 0.8 or more. 36 bands of 5 rows miss a pair at 0.8 with probability
+#: 6e-7; screens at 0.6 miss one with 2e-7.
+NEAR = neardup.Plan(percent=80, bands=36, rows=5, screen=0.6, screen_rest=0.6)
+
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that the rules reject go."""
@@ -15,8 +19,8 @@ def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFram
 
 
 def near_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """One document of each group of near copies stays."""
-    return neardup.keep_first(docs)
+    """One document of each group of near copies (Jaccard similarity 0.8 or more) stays."""
+    return neardup.keep_first(docs, NEAR)
 
 
 def suffix_dedup(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

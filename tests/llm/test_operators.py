@@ -315,3 +315,79 @@ def test_pipeline(spark):
         after = stage(spark, docs, "/root/testdata/sf0.001")
         assert after.columns == docs.columns, name
         docs = after
+
+
+def jaccard_components(rows, percent):
+    """Least id of each row's component, by comparing the shingle sets of all pairs."""
+    sets = {}
+    for i, t in rows:
+        w = WORDS.findall(low(t or ""))
+        sets[i] = {tuple(w[j : j + 5]) for j in range(len(w) - 4)} or ({tuple(w)} if w else set())
+    comp, changed = {i: i for i in sets}, True
+    links = [(a, b) for a in sets for b in sets if a < b and sets[a] and sets[b] and 100 * len(sets[a] & sets[b]) >= percent * len(sets[a] | sets[b])]
+    while changed:
+        changed = False
+        for a, b in links:
+            if comp[a] != comp[b]:
+                comp[a] = comp[b] = min(comp[a], comp[b])
+                changed = True
+    return comp
+
+
+def test_stage_links_near_copies_from_080(spark):
+    """Pairs in [0.80, 0.85) are near copies of the stage and not of op4; pairs below 0.8 are of neither."""
+    import corpus_pipeline
+
+    rng, rows = random.Random(8), []
+    for g in range(40):
+        base = [f"w{rng.randrange(10**6)}" for _ in range(300)]
+        for changes in (0, 6 + g % 2 * 2):
+            w = list(base)
+            for j in range(changes):
+                w[20 + 30 * j] = f"z{g}"
+            rows.append((len(rows), " ".join(w)))
+    docs = spark.createDataFrame(rows, "doc_id long, text string")
+    kept = {r.doc_id for r in corpus_pipeline.near_dedup(spark, docs, "").collect()}
+    assert kept == {i for i, c in jaccard_components(rows, 80).items() if i == c} and len(kept) == 60
+    assert neardup.near_duplicates(docs).where("kept").count() == len(rows)
+
+
+def test_stages_against_brute_force(spark):
+    """Every stage after the first on what the one before it leaves of sf0.001, row by row."""
+    import corpus_pipeline
+    import tiktoken
+
+    sf, stages = "/root/testdata/sf0.001", dict(corpus_pipeline.STAGES)
+    docs = spark.read.parquet(f"{sf}/documents.parquet")
+    judged = by_id(quality.judge(docs, queries.trusted(spark, sf)))
+    kept = stages["quality_rules"](spark, docs, sf).localCheckpoint()
+    assert sorted(r.doc_id for r in kept.collect()) == sorted(i for i, r in judged.items() if r.kept)
+
+    rows = [(r.doc_id, r.text) for r in kept.collect()]
+    near = stages["near_dedup"](spark, kept, sf).localCheckpoint()
+    assert sorted(r.doc_id for r in near.collect()) == sorted(i for i, c in jaccard_components(rows, 80).items() if i == c)
+
+    alone = stages["suffix_dedup"](spark, near, sf).localCheckpoint()
+    got, seen = by_id(alone), set()
+    for r in sorted(near.collect(), key=lambda r: r.doc_id):
+        b = (r.text or "").encode()
+        off = np.zeros(len(b), bool)
+        for j in range(len(b) - 99):
+            off[j : j + 100] |= b[j : j + 100] in seen
+            seen.add(b[j : j + 100])
+        assert got[r.doc_id].text == bytes(x for x, o in zip(b, off) if not o).decode("utf-8", "ignore"), r.doc_id
+
+    mixed = stages["mix_sources"](spark, alone, sf).localCheckpoint()
+    copies, plan = {}, by_id(mixing.mix(alone))
+    for r in mixed.collect():
+        assert r.text == got[r.doc_id].text
+        copies[r.doc_id] = copies.get(r.doc_id, 0) + 1
+    assert copies == {i: r.repeats for i, r in plan.items() if r.repeats}
+    for source in {r.source for r in plan.values()}:
+        of = [r for r in plan.values() if r.source == source]
+        assert abs(sum(r.size * r.repeats for r in of) - of[0].target) <= max(r.size for r in of)
+
+    enc = tiktoken.Encoding("own", pat_str=queries.pattern(), mergeable_ranks=bpe.read_ranks(queries.tokenizer("byte_bpe_50k.tiktoken")), special_tokens={})
+    for r in stages["byte_bpe"](spark, mixed, sf).collect():
+        ids = enc.encode_ordinary(got[r.doc_id].text or "")
+        assert (r.n_tokens, r.ids_sha256) == (len(ids), hashlib.sha256(" ".join(map(str, ids)).encode()).hexdigest())
