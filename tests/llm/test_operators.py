@@ -64,6 +64,24 @@ def test_quality(spark, docs, empty):
     assert all(r.score == 0 for r in quality.judge(docs, trusted.where("doc_id < 0")).collect())
 
 
+def test_quality_limit_follows_trusted_scores(spark):
+    """Documents labelled bad go, with or without a clear margin; trusted and unlabelled clean ones stay."""
+    docs = spark.read.parquet("/root/testdata/sf0.1/documents.parquet").where("doc_id < 2000").select("doc_id", "text")
+    labels = spark.read.parquet("/root/testdata/sf0.1/labels.parquet")
+    got = by_id(quality.judge(docs, labels.where("quality = 1 and toxic = 0").select("doc_id")).drop("text"))
+    of = {q: [got[r.doc_id] for r in labels.where(f"quality = {q} and toxic = 0").collect() if r.doc_id in got] for q in (0, 1)}
+    assert sum(r.kept for r in of[0]) <= 0.02 * len(of[0])
+    assert sum(r.kept for r in of[1]) >= 0.99 * sum(not r.base_failed for r in of[1])
+
+
+def test_quality_limit_is_a_low_quantile(spark):
+    rows = [(i, i * quality.BIN, False) for i in range(1000)] + [(2000, -10 * quality.BIN, True), (2001, -10 * quality.BIN, False)]
+    measured = spark.createDataFrame(rows, "doc_id long, _held long, base_failed boolean")
+    trusted = spark.range(1000).select("id").withColumnRenamed("id", "doc_id").unionAll(spark.createDataFrame([(2000,)], "doc_id long"))
+    assert quality.score_limit(measured, trusted, 0.002) == 2 * quality.BIN
+    assert quality.score_limit(measured, trusted.where("doc_id < 0"), 0.002) == 0
+
+
 def test_quality_weights_against_hash(docs, spark):
     import xxhash
 
