@@ -273,5 +273,6 @@ def iterations(s, d):
 def observations(s, d):
     """Mean accuracy loss and remaining ratio by setting, over seeds, and the effect of groups that stay."""
     grid = training.accuracy_grid(s, d, (40, 10), (8, 14)).groupBy("sub_len", "n_planes").agg(F.avg("accuracy_loss").alias("value"), F.avg("r_c").alias("r_c"))
-    cr = training.cross_batch_effect(s, d).groupBy("across").agg(F.avg("accuracy").alias("value"), F.avg((1 - F.col("reuse_rate")) * F.col("r_c")).alias("r_c"))
+    n = F.col("n_inputs")
+    cr = training.cross_batch_effect(s, d).groupBy("across").agg((F.sum(F.col("accuracy") * n) / F.sum(n)).alias("value"), (F.sum((1 - F.col("reuse_rate")) * F.col("r_c") * n) / F.sum(n)).alias("r_c"))
     return grid.select(F.concat_ws("/", F.lit("loss"), "sub_len", "n_planes").alias("name"), "value", "r_c").unionByName(cr.select(F.concat_ws("/", F.lit("accuracy"), F.col("across").cast("string")).alias("name"), "value", "r_c"))

@@ -5,6 +5,9 @@ Every encoder gives input_id, batch_id and cells array<bigint> in fixed-point un
 
 from __future__ import annotations
 
+from collections.abc import Sequence
+
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
@@ -49,6 +52,18 @@ def text(spark: SparkSession, sf_dir: str, name: str = "documents", key: str = "
     return df.withColumn("code", code).select(ids.alias("input_id"), F.floor(F.col("key") / batch).cast("long").alias("batch_id"), cells.alias("cells"))
 
 
+def piece_cells(texts: Sequence[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """The pieces of ``text`` in numpy: the number of its text for each piece, and cells (pieces x 512, int8)."""
+    codes = [np.frombuffer((t or "").encode("utf-32-le"), np.uint32) for t in texts]
+    n = [max(1, -(-len(c) // TEXT_LEN)) for c in codes]
+    flat, real, at = np.zeros(sum(n) * TEXT_LEN, np.int16), np.zeros(sum(n) * TEXT_LEN, bool), 0
+    for c, k in zip(codes, n):
+        flat[at : at + len(c)], real[at : at + len(c)] = c % 128, True
+        at += k * TEXT_LEN
+    channels = [np.where(real, (flat * (2 * k + 3)) % 17 - 8, 0).astype(np.int8).reshape(-1, TEXT_LEN) for k in range(TEXT_CHANNELS)]
+    return np.repeat(np.arange(len(n)), n), np.concatenate(channels, 1)
+
+
 def _channel(k: int):
     return lambda c: F.coalesce((c * (2 * k + 3)) % 17 - 8, F.lit(0)).cast("long")
 

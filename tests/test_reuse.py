@@ -9,6 +9,7 @@ from simreuse.functions import cost
 from simreuse.functions.numbers import bell, planes, weights
 from simreuse.operators import cluster_reuse, dense, kmeans, measures, reuse, unfold
 from simreuse.plans import planner, policy, training, workloads
+from simreuse.sources import inputs
 
 ROWS = "batch_id long, input_id long, row_id long, cells array<long>"
 
@@ -200,3 +201,38 @@ def test_whole_texts_against_sql(spark, tmp_path):
     rows = workloads.inputs.text(spark, str(tmp_path))
     same = unfold.unfold(rows, workloads.inputs.TEXT).exceptAll(unfold.unfold_arrow(rows, workloads.inputs.TEXT))
     assert same.count() == 0
+
+
+def test_piece_cells_equal_the_columns(spark, tmp_path):
+    texts = [None, "", "a", "x" * 64, "y" * 65, "gr\u00fc\u00dfe \U0001f600 " * 20]
+    spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
+    want = inputs.text(spark, str(tmp_path)).orderBy("input_id").collect()
+    owner, cells = inputs.piece_cells(texts)
+    assert [r.input_id >> inputs.PIECE_BITS for r in want] == owner.tolist() and [r.cells for r in want] == cells.tolist()
+
+
+def test_training_measures_whole_held_out_texts(spark, tmp_path):
+    """All texts open alike, so that only what follows tells the languages apart; groups that stay equal a run in order."""
+    rng = np.random.default_rng(4)
+    words = {"aa": ["the", "and", "with", "shore"], "bb": ["zwei", "quux", "jjj", "kvk"]}
+    rows = [(i, "x" * 64 + "".join(rng.choice(words[x]) + " " for _ in range(120)), x) for i, x in enumerate(["aa", "bb"] * 60)]
+    spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
+    d, held = str(tmp_path), [r for r in rows if r[0] % 5 == 0]
+    n = sum(-(-len(t) // 64) for _, t, _ in held)
+    log = training.strategy_compare(spark, d, (1,), 60).where("strategy = 'dense' and step = 59").first()
+    assert log.acc > 0.8
+    got = {(r.across, r.batch_id): r for r in training.cross_batch_effect(spark, d, (1,)).collect()}
+    assert sum(r.n_inputs for (across, _), r in got.items() if across) == n
+    cells, labels, classes = training.sample(spark, d)
+    assert len(cells) == sum(-(-len(t) // 64) for i, t, _ in rows if i % 5)
+    _, nets = training.train(cells, labels, classes, inputs.TEXT, "dense", 1)
+    net, cfg = training.Network.of(nets[149], inputs.TEXT, 1), ReuseConfig(10, 12, scope="across", representative="first")
+    order = training.labelled(spark, d, True).withColumn("g", F.pmod(F.xxhash64("doc_id"), F.lit(1))).orderBy("g", "doc_id").collect()
+    owner, cells = inputs.piece_cells([r.text for r in order])
+    labels = np.array([["aa", "bb"].index(r.lang) for r in order])[owner]
+    for i in range(0, n, 10):
+        a = net.accuracy(cells[i : i + 10], labels[i : i + 10], cfg)
+        r = got[True, i // 10]
+        assert (r.accuracy, r.r_c, r.reuse_rate) == (a, net.conv.r_c, net.conv.reuse_rate)
+    grid = training.accuracy_grid(spark, d, (10,), (12,), (1,)).first()
+    assert round(grid.accuracy * n) == pytest.approx(grid.accuracy * n) and grid.accuracy > 0.7
