@@ -9,8 +9,8 @@ from simreuse.llm.queries import pattern, tokenizer, trusted
 from simreuse.session import work_folder
 
 #: Near copies of the second stage: five words, 0.8 or more. 36 bands of 5 rows miss a pair at 0.8 with probability
-#: 6e-7; screens at 0.6 miss one with 2e-7.
-NEAR = neardup.Plan(percent=80, bands=36, rows=5, screen=0.6, screen_rest=0.6)
+#: 6e-7; the screen follows from the threshold.
+NEAR = neardup.Plan(percent=80, bands=36, rows=5)
 
 
 def quality_rules(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

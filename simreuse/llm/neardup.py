@@ -8,9 +8,8 @@ XOR estimates the similarity, and pairs that may reach the threshold are confirm
 the confirmed links follow. A second round then compares, inside buckets that still hold several components, the
 members of different components, so that no link between components is lost and no bucket is paired out in full.
 
-With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6; the screen, 0.7, lies five
-standard deviations below the threshold. The second round, whose pairs mostly lie close under the threshold, screens
-at 0.75, which a pair at 85 % misses with probability 2e-4.
+With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6. Both rounds screen by the same number
+of odd bits, which a pair at the threshold exceeds with probability 1e-6 at most.
 
 Defined results: null, empty and blank texts have an empty set and link with nothing; fewer words than a shingle
 form one shingle; repeated rows are copies like any other; ties of ids do not matter; an empty table gives an empty
@@ -21,6 +20,7 @@ from __future__ import annotations
 
 import math
 from dataclasses import dataclass
+from functools import lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -41,18 +41,29 @@ class Plan:
     percent: int = 85
     bands: int = 28
     rows: int = 6
-    screen: float = 0.7
-    screen_rest: float = 0.75
+    miss: float = 1e-6
     seed: int = 11
 
     @property
     def samples(self) -> int:
         return self.bands * self.rows
 
-    def most_odd(self, screen: float) -> int:
-        """Odd bits between two sketches at a screening similarity."""
-        bits, flips = 64 * WORDS64, 2 * self.samples * (1 - screen)
-        return math.floor(bits / 2 * (1 - math.exp(-2 * flips / bits)))
+    @property
+    def most_odd(self) -> int:
+        """Odd bits between two sketches that a pair at the threshold exceeds with probability ``miss`` at most."""
+        return odd_limit(self.samples, self.percent, self.miss)
+
+
+@lru_cache
+def odd_limit(samples: int, percent: int, miss: float, bits: int = 64 * WORDS64) -> int:
+    """Exact quantile: a binomial number of samples differ, and each of those flips two random bits."""
+    odd, k, total, p = np.eye(1, bits + 1)[0], np.arange(bits + 1), np.zeros(bits + 1), percent / 100
+    for d in range(samples + 1):
+        total += math.comb(samples, d) * (1 - p) ** d * p ** (samples - d) * odd
+        for _ in range(2):
+            odd = np.append(0, odd[:-1] * (1 - k[:-1] / bits)) + np.append(odd[1:] * k[1:] / bits, 0)
+    beyond = np.append(total[::-1].cumsum()[::-1][1:], 0)
+    return int(np.argmax(beyond <= miss))
 
 
 def estimate(odd_bits: int, samples: int, bits: int = 64 * WORDS64) -> float:
@@ -118,18 +129,18 @@ def signatures(docs: DataFrame, plan: Plan) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_shingles long, m1 long, m2 long, bands array<long>, " + ", ".join(f"{n} long" for n in names))
 
 
-def _near(x: str, y: str, plan: Plan, screen: float):
+def _near(x: str, y: str, plan: Plan):
     """Sizes and sketches of two sides allow the threshold."""
     odd = sum((F.bit_count(F.col(f"s{i}_{x}").bitwiseXOR(F.col(f"s{i}_{y}"))) for i in range(WORDS64)), F.lit(0))
     n, m = F.col(f"n_shingles_{x}"), F.col(f"n_shingles_{y}")
-    return (100 * F.least(n, m) >= plan.percent * F.greatest(n, m)) & (odd <= plan.most_odd(screen))
+    return (100 * F.least(n, m) >= plan.percent * F.greatest(n, m)) & (odd <= plan.most_odd)
 
 
 def _screened(pairs: DataFrame, reps: DataFrame, plan: Plan) -> DataFrame:
     """Pairs whose sizes and sketches allow the threshold."""
     names = ["doc_id", "n_shingles", *[f"s{i}" for i in range(WORDS64)]]
     side = lambda x: reps.select(*[F.col(n).alias(f"{n}_{x}") for n in names])
-    return pairs.join(side("a"), F.col("a") == F.col("doc_id_a")).join(side("b"), (F.col("b") == F.col("doc_id_b")) & _near("a", "b", plan, plan.screen)).select("a", "b")
+    return pairs.join(side("a"), F.col("a") == F.col("doc_id_a")).join(side("b"), (F.col("b") == F.col("doc_id_b")) & _near("a", "b", plan)).select("a", "b")
 
 
 def _confirmed(pairs: DataFrame, docs: DataFrame, plan: Plan) -> DataFrame:
@@ -179,7 +190,7 @@ def near_duplicates(docs: DataFrame, plan: Plan = Plan()) -> DataFrame:
     x, y = (open_rows.select(*[F.col(n).alias(f"{n}_{s}") for n in open_rows.columns]) for s in "xy")
     # A pair counts in the first band that it shares.
     earlier = F.exists(F.zip_with(F.slice("bands_x", F.lit(1), F.col("band_x")), F.slice("bands_y", F.lit(1), F.col("band_x")), lambda p, q: p == q), lambda same: same)
-    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & _near("x", "y", plan, plan.screen_rest) & ~earlier
+    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & _near("x", "y", plan) & ~earlier
     others = x.join(y, near).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
     more = cut(_confirmed(others, docs, plan), "links")
     named = components(links.unionAll(more))

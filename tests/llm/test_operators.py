@@ -165,6 +165,16 @@ def test_odd_sketch_estimates_high_similarities():
         assert abs(np.mean(found) - target) < 0.02
 
 
+@pytest.mark.parametrize("percent, bands, rows", [(85, 28, 6), (80, 36, 5)])
+def test_screen_passes_pairs_at_the_threshold(percent, bands, rows):
+    """Simulated sketches of pairs at the threshold: one limit for both rounds, missed about once in a million."""
+    plan, rng, n, failed = neardup.Plan(percent=percent, bands=bands, rows=rows), np.random.default_rng(6), 50_000, 0
+    flips = 2 * rng.binomial(plan.samples, 1 - percent / 100, n)
+    places = np.repeat(np.arange(n), flips) * 512 + rng.integers(0, 512, flips.sum())
+    odd = (np.bincount(places, minlength=n * 512) & 1).reshape(n, 512).sum(1)
+    assert (odd > plan.most_odd).sum() <= 1 and plan.most_odd < 512 * 0.25
+
+
 def test_components(spark):
     rng = random.Random(1)
     edges = [(rng.randrange(300), rng.randrange(300)) for _ in range(220)] + [(i, i + 1) for i in range(1000, 1080)]
