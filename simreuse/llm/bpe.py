@@ -1,12 +1,14 @@
 """Byte-level BPE with DuckDB recursive queries inside each partition, and decoding by ordered aggregation.
 
-A text is split by the tokenizer's pattern. Each distinct piece of a partition is encoded once: pieces that are
+A text is split by the tokenizer's pattern. Each distinct piece of a slice of texts is encoded once: pieces that are
 tokens take their rank; for the others DuckDB holds (piece, position, token) rows and the merge table of all
 (left, right, merged) with merged = rank of the joined bytes. A recursive query joins neighbours to the merge table
 and contracts each piece's leftmost pair of least rank, until no piece changes; positions are numbered anew in each
-step, so neighbours are found by equality of one integer. A second query aggregates the tokens' bytes in the order of
-positions, which decodes. Pieces of more than ``LONG`` bytes, whose rows would grow with the square of their length,
-are merged with a heap to the same result.
+step, so neighbours are found by equality of one integer. Chunks of text (blanks and what follows them) and pieces
+met before are remembered with their ids, up to a bound. Decoding starts from the ids of whole documents: a second
+query joins (document, position, token) rows to the vocabulary and aggregates the bytes of each document in the order
+of positions. Pieces of more than ``LONG`` bytes, whose rows would grow with the square of their length, are merged
+with a heap to the same result.
 
 Defined results: null and empty texts have no tokens and decode to nothing; repeated rows are encoded alike; an
 empty table gives an empty result; other columns of the input are kept unless an output has their name.
@@ -17,20 +19,22 @@ from __future__ import annotations
 import base64
 import hashlib
 import heapq
-from collections.abc import Iterable
 from itertools import chain
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from simreuse.llm.hashing import slices
+from simreuse.llm.pieces import Memory, chunks, gather
 from simreuse.session import ship
 
-LONG = 128  # at most 256, the room for positions in a key
-MOST_KNOWN = 80_000
-MOST_ROWS = 1 << 20
+LONG = 256  # the room for positions in a key
+MOST_CHUNKS, MOST_PIECES = 400_000, 400_000
+MOST_ROWS = 8 << 20
+SLICE = 4 << 20
 
 #: key = piece * 256 + position; pair = left * 2^32 + right; a least ``choice`` is the leftmost pair of least rank.
 ENCODE = """
@@ -52,7 +56,7 @@ SELECT key, token
 FROM steps JOIN (SELECT key >> 8 AS piece, max(step) AS step FROM steps GROUP BY key >> 8) final ON final.piece = key >> 8 AND final.step = steps.step
 ORDER BY key
 """
-DECODE = "SELECT piece, string_agg(hex, '' ORDER BY pos) AS hex FROM coded JOIN vocabulary USING (token) GROUP BY piece ORDER BY piece"
+DECODE = "SELECT doc, unhex(string_agg(hex, '' ORDER BY pos)) AS raw FROM coded JOIN vocabulary USING (token) GROUP BY doc"
 
 
 def read_ranks(path: str) -> dict[bytes, int]:
@@ -87,15 +91,15 @@ def merge_long(piece: bytes, ranks: dict[bytes, int]) -> list[int]:
     return [ranks[piece[i : end[i]]] for i in range(n) if not gone[i]]
 
 
-class PieceEncoder:
-    """Encodes and decodes pieces in batches; one DuckDB per Python worker."""
+class TextCodec:
+    """Encodes and decodes whole texts in slices; one DuckDB per Python worker."""
 
-    def __init__(self, path: str, pattern: str, long: int = LONG):
+    def __init__(self, path: str, pattern: str, long: int = LONG, most_chunks: int = MOST_CHUNKS, most_pieces: int = MOST_PIECES):
         import duckdb
         import regex
 
         self.ranks, self.split, self.long = read_ranks(path), regex.compile(pattern).findall, long
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "128MB"})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "384MB"})
         pair, merged = [], []
         for token, rank in self.ranks.items():
             for i in range(1, len(token)):
@@ -105,8 +109,8 @@ class PieceEncoder:
         self._table("merges", pair=np.array(pair, np.int64), merged=np.array(merged, np.int64))
         self._table("vocabulary", token=np.fromiter(self.ranks.values(), np.int32, len(self.ranks)), hex=[t.hex() for t in self.ranks])
         self.of_byte = np.array([self.ranks[bytes([i])] for i in range(256)], np.int32)
-        self.known: dict[str, tuple[str, int, bytes]] = {}
-        self.older: dict[str, tuple[str, int, bytes]] = {}
+        self.numerals = pa.array([f"{i} " for i in range(max(self.ranks.values()) + 1)], pa.large_string())
+        self.chunks, self.pieces = Memory(most_chunks), Memory(most_pieces)
 
     def _table(self, name: str, **columns) -> None:
         self.db.register("incoming", pa.table(columns))
@@ -137,72 +141,101 @@ class PieceEncoder:
         tokens = got["token"].tolist()
         return [tokens[a:b] for a, b in zip([0, *ends], ends)]
 
-    def decode(self, ids: list[list[int]]) -> list[bytes]:
-        n = np.array([len(x) for x in ids], np.int64)
-        self._table("coded", piece=np.repeat(np.arange(len(ids)), n), pos=np.arange(n.sum()), token=np.fromiter(chain.from_iterable(ids), np.int32, n.sum()))
-        found = dict(self.db.execute(DECODE).fetchall())
-        return [bytes.fromhex(found.get(i, "")) for i in range(len(ids))]
+    def _of_pieces(self, pieces: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        return _flat(self.ids(pieces.cast(pa.binary()).to_pylist()))
+
+    def _of_chunks(self, texts: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        split = [self.split(t) for t in texts.to_pylist()]
+        first = np.cumsum([0, *map(len, split)])
+        coded = pa.array(list(chain.from_iterable(split)), pa.string()).dictionary_encode()
+        ends, flat = self.pieces.of(coded.dictionary, self._of_pieces)
+        total, ids = gather(ends, flat, coded.indices.to_numpy(zero_copy_only=False))
+        return total[first], ids
+
+    def encode(self, text: pa.Array) -> tuple[np.ndarray, np.ndarray]:
+        """Offsets and ids of all rows."""
+        first, parts = chunks(text)
+        if not len(parts):
+            return np.zeros(len(text) + 1, np.int64), np.zeros(0, np.int32)
+        coded = parts.dictionary_encode()
+        ends, flat = self.chunks.of(coded.dictionary, self._of_chunks)
+        total, ids = gather(ends, flat, coded.indices.to_numpy(zero_copy_only=False))
+        return total[first], ids
+
+    def spelled(self, ends: np.ndarray, ids: np.ndarray) -> list[memoryview]:
+        """Each row's ids in decimal, joined by one space."""
+        text = self.numerals.take(pa.array(ids))
+        at = np.frombuffer(text.buffers()[1], np.int64)[text.offset :][ends].tolist()
+        raw = memoryview(text.buffers()[2] or b"")
+        return [raw[a : max(a, b - 1)] for a, b in zip(at, at[1:])]
+
+    def decode(self, ends: np.ndarray, ids: np.ndarray) -> list[bytes]:
+        """The bytes of every row, by one ordered aggregation over (row, position, token)."""
+        out = [b""] * (len(ends) - 1)
+        if len(ids):
+            self._table("coded", doc=np.repeat(np.arange(len(out)), np.diff(ends)), pos=np.arange(len(ids)), token=ids)
+            for doc, raw in self.db.execute(DECODE).fetchall():
+                out[doc] = raw
+        return out
 
-    def look_up(self, pieces: Iterable[str]) -> dict[str, tuple[str, int, bytes]]:
-        """piece -> ids as text, their number, decoded bytes.
 
-        Two generations of pieces are remembered, so that those in use outlive those seen once.
-        """
-        if len(self.known) > MOST_KNOWN:
-            self.known, self.older = {}, self.known
-        new = []
-        for p in set(pieces):
-            if p not in self.known:
-                if p in self.older:
-                    self.known[p] = self.older[p]
-                else:
-                    new.append(p)
-        if new:
-            ids = self.ids([p.encode() for p in new])
-            for p, x, raw in zip(new, ids, self.decode(ids)):
-                self.known[p] = (" ".join(map(str, x)), len(x), raw)
-        return self.known
+def _flat(lists: list[list[int]]) -> tuple[np.ndarray, np.ndarray]:
+    ends = np.cumsum([0, *map(len, lists)])
+    return ends, np.fromiter(chain.from_iterable(lists), np.int32, ends[-1])
 
 
-_ENCODERS: dict = {}
+_CODECS: dict = {}
 
 
-def of_worker(path: str, pattern: str) -> PieceEncoder:
-    if (path, pattern) not in _ENCODERS:
-        _ENCODERS[path, pattern] = PieceEncoder(path, pattern)
-    return _ENCODERS[path, pattern]
+def of_worker(path: str, pattern: str) -> TextCodec:
+    if (path, pattern) not in _CODECS:
+        _CODECS[path, pattern] = TextCodec(path, pattern)
+    return _CODECS[path, pattern]
 
 
-def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
-    """doc_id, n_tokens, ids_sha256, decoded_sha256 of every text."""
+def _texts(docs: DataFrame) -> DataFrame:
     ship(docs.sparkSession)
+    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
+
+
+def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
+    """doc_id, n_tokens, ids_sha256, decoded_sha256 of every text; the last is of what the ids decode to."""
 
     def run(batches):
-        encoder = of_worker(path, pattern)
-        for b in slices(batches, "text", 1 << 20):
-            split = [encoder.split(t) for t in b.column(1).to_pylist()]
-            known = encoder.look_up(p for pieces in split for p in pieces)
-            n, coded, decoded = [], [], []
-            for pieces in split:
-                got = [known[p] for p in pieces]
-                n.append(sum(g[1] for g in got))
-                coded.append(hashlib.sha256(" ".join([g[0] for g in got]).encode()).hexdigest())
-                decoded.append(hashlib.sha256(b"".join([g[2] for g in got])).hexdigest())
-            del split, pieces, got
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(n, pa.int64()), pa.array(coded), pa.array(decoded)], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
-
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
+        codec, digest = of_worker(path, pattern), lambda x: hashlib.sha256(x).hexdigest()
+        for b in slices(batches, "text", SLICE):
+            ends, ids = codec.encode(b.column(1))
+            coded = pa.array([digest(x) for x in codec.spelled(ends, ids)], pa.string())
+            decoded = pa.array([digest(x) for x in codec.decode(ends, ids)], pa.string())
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.diff(ends)), coded, decoded], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+    return _texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
 
 def encode(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """doc_id and the ids themselves."""
-    ship(docs.sparkSession)
 
     def run(batches):
-        encoder = of_worker(path, pattern)
-        for b in slices(batches, "text", 1 << 20):
-            split = [encoder.split(t) for t in b.column(1).to_pylist()]
-            known = encoder.look_up(p for pieces in split for p in pieces)
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array([[int(x) for p in pieces for x in known[p][0].split()] for pieces in split], pa.list_(pa.int32()))], ["doc_id", "ids"])
+        codec = of_worker(path, pattern)
+        for b in slices(batches, "text", SLICE):
+            ends, ids = codec.encode(b.column(1))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids, pa.int32()))], ["doc_id", "ids"])
+
+    return _texts(docs).mapInArrow(run, "doc_id long, ids array<int>")
+
 
-    return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, ids array<int>")
+def decode(coded: DataFrame, path: str, pattern: str) -> DataFrame:
+    """doc_id and raw, the bytes that the ids of each row stand for; null ids are none."""
+    ship(coded.sparkSession)
+
+    def run(batches):
+        codec = of_worker(path, pattern)
+        for batch in batches:
+            for a in range(0, batch.num_rows, 256):
+                b = batch.slice(a, 256)
+                col = b.column(1)
+                ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(col), 0).to_numpy(zero_copy_only=False))]).astype(np.int64)
+                raw = codec.decode(ends, col.flatten().to_numpy(zero_copy_only=False).astype(np.int32))
+                yield pa.RecordBatch.from_arrays([b.column(0), pa.array(raw, pa.binary())], ["doc_id", "raw"])
+
+    return coded.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("ids").cast("array<int>").alias("ids")).mapInArrow(run, "doc_id long, raw binary")
