@@ -9,6 +9,7 @@ import numpy as np
 import pytest
 
 from simreuse.llm import bpe, components, language, licenses, mixing, neardup, quality, queries, substring, suffix, vectors, wavelet
+from simreuse.session import cut, work_folder
 
 WORDS = re.compile("[^\x20\x09-\x0d]+")
 
@@ -105,22 +106,67 @@ def test_wavelet(spark, docs, empty):
     rng = np.random.default_rng(0)
     for n in (0, 1, 511, 513, 3000):
         v = rng.integers(0, 700, n)
-        m, ids, ends = wavelet.load(wavelet.dump(v, np.arange(1), np.array([n])))
+        m = wavelet.WaveletFile(wavelet.dump(v, np.arange(1), np.array([n])))
         assert (m.decode() == v).all() and [m.access(i) for i in range(0, n, 37)] == v[::37].tolist()
-        for x in v[:5].tolist():
+        for x in [*v[:5].tolist(), 699, 5000]:
             at = np.flatnonzero(v == x).tolist()
             assert m.count(x) == len(at) and [m.find(x, j) for j in range(len(at))] == at and m.count(x, n // 2) == sum(a < n // 2 for a in at)
+            assert m.places(x).tolist() == at and m.counts_before(x, np.array([0, n // 3, n])).tolist() == [0, sum(a < n // 3 for a in at), len(at)]
     from tokenizers import Tokenizer
 
     path = queries.tokenizer("word_bpe_49k.json")
-    t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
-    start = 0
+    t, start, every = Tokenizer.from_file(path), 0, []
     for r, (i, x, *_) in zip(sorted(wavelet.through_files(docs, path).collect()), texts()):
         ids = np.array([*t.encode(x or "", add_special_tokens=False).ids, 2], "<u4")
-        assert tuple(r) == (i, start, len(ids), zlib.crc32(ids.tobytes()))
+        assert tuple(r) == (i, start, len(ids), zlib.crc32(ids.tobytes()), int((ids == 2).sum()))
         start += len(ids)
+        every += ids.tolist()
     assert wavelet.through_files(empty, path).count() == 0
+    folder = work_folder(spark, "wavelet")
+    wavelet.write_shards(docs, path, folder, shard_tokens=500)
+    asked = [0, 7, 499, 500, 1700, len(every) - 1]
+    assert sorted(map(tuple, wavelet.tokens_at(spark, folder, asked).collect())) == [(p, every[p]) for p in asked]
+    some = [2, every[5], 49406]
+    assert {r.token: r.n for r in wavelet.counts_of(spark, folder, some).collect()} == {x: every.count(x) for x in some}
+    assert sorted(map(tuple, wavelet.places_of(spark, folder, some).collect())) == sorted((x, p) for p, x in enumerate(every) if x in some)
+
+
+def test_one_plane_is_read_without_the_others():
+    m = wavelet.WaveletFile(wavelet.dump(np.arange(1000) % 64, np.arange(1), np.array([1000])))
+    m.rank(0, 10)
+    assert [x is not None for x in m.bits.held] == [True] + [False] * 5
+
+
+#: Letters, marks, combining marks, white space of several kinds, special tokens and what looks like them.
+ODD = list("abcdeABC\u00e9\u00c9\u00fc\u00df\u00c0n\u0303\u0301 \x85\xa0\u2003\u3000\u200b\x01\x00\x1c\x1f\x7f  \t\n\r\x0b\x0c..,,;:!?''<|>/&#019\u00b2\u00bd\U0001f600\u03a3\u03c3\u03c2\u0130\u65e5") + ["'s", "'LL", "<|endoftext|>", "<|startoftext|>", "<|EndOfText|>", "</w>", "  "]
+
+
+def odd_texts(n=1500):
+    rng = random.Random(3)
+    return ["".join(rng.choice(ODD) for _ in range(rng.randint(0, 40))) for _ in range(n)] + ["aaaa" * 700, "x" * 300 + " y", "", " ", "  a", "a  ", "   b a   b", "a  b"]
+
+
+@pytest.mark.parametrize("most", [1_000_000, 40])
+def test_encoders_equal_the_plain_calls(most):
+    """Both encoders on odd strings, with a memory that holds all and with one that forgets."""
+    import pyarrow as pa
+    import tiktoken
+    from tokenizers import Tokenizer
+
+    path, ranks = queries.tokenizer("word_bpe_49k.json"), queries.tokenizer("byte_bpe_50k.tiktoken")
+    plain, words = Tokenizer.from_file(path), wavelet.ChunkEncoder(path)
+    tik = tiktoken.Encoding("own", pat_str=queries.pattern(), mergeable_ranks=bpe.read_ranks(ranks), special_tokens={})
+    codec = bpe.TextCodec(ranks, queries.pattern(), most_chunks=most, most_pieces=most)
+    words.memory.most = most
+    every = odd_texts()
+    for lo in range(0, len(every), 300):
+        some = every[lo : lo + 300]
+        ends, ids = words.encode(pa.array(some))
+        assert [ids[a:b].tolist() for a, b in zip(ends, ends[1:])] == [plain.encode(x, add_special_tokens=False).ids for x in some]
+        ends, ids = codec.encode(pa.array(some))
+        assert [ids[a:b].tolist() for a, b in zip(ends, ends[1:])] == [tik.encode_ordinary(x) for x in some]
+        assert codec.decode(ends, ids) == [x.encode() for x in some]
+        assert [bytes(x).decode() for x in codec.spelled(ends, ids)] == [" ".join(map(str, tik.encode_ordinary(x))) for x in some]
 
 
 def test_licenses(docs, empty):
@@ -198,6 +244,8 @@ def test_bpe(docs, empty):
         want = enc.encode_ordinary(t or "")
         assert (got[i].n_tokens, got[i].ids_sha256, got[i].decoded_sha256) == (len(want), hashlib.sha256(" ".join(map(str, want)).encode()).hexdigest(), hashlib.sha256((t or "").encode()).hexdigest())
         assert ids[i].ids == want
+    back = by_id(bpe.decode(bpe.encode(docs, path, queries.pattern()), path, queries.pattern()))
+    assert {i: bytes(r.raw) for i, r in back.items()} == {i: (t or "").encode() for i, t, *_ in texts()}
     assert bpe.round_trip(empty, path, queries.pattern()).count() == 0
 
 
@@ -388,14 +436,14 @@ def test_stages_against_brute_force(spark):
     sf, stages = "/root/testdata/sf0.001", dict(corpus_pipeline.STAGES)
     docs = spark.read.parquet(f"{sf}/documents.parquet")
     judged = by_id(quality.judge(docs, queries.trusted(spark, sf)))
-    kept = stages["quality_rules"](spark, docs, sf).localCheckpoint()
+    kept = cut(stages["quality_rules"](spark, docs, sf), "kept")
     assert sorted(r.doc_id for r in kept.collect()) == sorted(i for i, r in judged.items() if r.kept)
 
     rows = [(r.doc_id, r.text) for r in kept.collect()]
-    near = stages["near_dedup"](spark, kept, sf).localCheckpoint()
+    near = cut(stages["near_dedup"](spark, kept, sf), "near")
     assert sorted(r.doc_id for r in near.collect()) == sorted(i for i, c in jaccard_components(rows, 80).items() if i == c)
 
-    alone = stages["suffix_dedup"](spark, near, sf).localCheckpoint()
+    alone = cut(stages["suffix_dedup"](spark, near, sf), "alone")
     got, seen = by_id(alone), set()
     for r in sorted(near.collect(), key=lambda r: r.doc_id):
         b = (r.text or "").encode()
@@ -405,7 +453,7 @@ def test_stages_against_brute_force(spark):
             seen.add(b[j : j + 100])
         assert got[r.doc_id].text == bytes(x for x, o in zip(b, off) if not o).decode("utf-8", "ignore"), r.doc_id
 
-    mixed = stages["mix_sources"](spark, alone, sf).localCheckpoint()
+    mixed = cut(stages["mix_sources"](spark, alone, sf), "mixed")
     copies, plan = {}, by_id(mixing.mix(alone))
     for r in mixed.collect():
         assert r.text == got[r.doc_id].text
