@@ -12,6 +12,7 @@ from pyspark.sql import SparkSession
 _PACKAGE = os.path.dirname(os.path.abspath(__file__))
 _shipped: dict[str, str] = {}
 _own_folder: list[str] = []
+_made: dict[str, list[str]] = {}
 
 
 def local_session(cores: int = 2, shuffle_partitions: int = 8) -> SparkSession:
@@ -54,7 +55,9 @@ def work_folder(spark: SparkSession, name: str) -> str:
         if not _own_folder:
             _own_folder.append("file://" + tempfile.mkdtemp(prefix="simreuse_"))
         base = _own_folder[0]
-    return f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
+    path = f"{base.rstrip('/')}/{name}-{uuid.uuid4().hex[:12]}"
+    _made.setdefault(spark.sparkContext.applicationId, []).append(path)
+    return path
 
 
 def drop_folder(spark: SparkSession, path: str) -> None:
@@ -64,8 +67,38 @@ def drop_folder(spark: SparkSession, path: str) -> None:
     at.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).delete(at, True)
 
 
-def cut(df, name: str):
-    """Write ``df`` into the shared folder and read it back: lineage ends here and lost executors cost no recomputation."""
+def cut(df, name: str, by: str | None = None):
+    """Write ``df`` into the shared folder and read it back: lineage ends here and lost executors cost no recomputation.
+
+    ``by`` names a column whose values get folders of their own. ``discard`` deletes what nothing reads any more.
+    """
     path = work_folder(df.sparkSession, name)
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
+    (df.write.partitionBy(by) if by else df.write).parquet(path)
+    out = df.sparkSession.read.schema(df.schema).parquet(path)
+    out._cut_folder = path
+    return out
+
+
+def bucketed(df, key: str, name: str):
+    """Write ``df`` once, dealt and sorted by ``key``: joins by that key, as wide as a shuffle, move the other side only."""
+    spark = df.sparkSession
+    n, table, path = int(spark.conf.get("spark.sql.shuffle.partitions")), f"{name}_{uuid.uuid4().hex[:12]}", work_folder(spark, name)
+    df.repartition(n, key).write.bucketBy(n, key).sortBy(key).format("parquet").option("path", path).saveAsTable(table)
+    out = spark.table(table)
+    out._cut_folder, out._cut_table = path, table
+    return out
+
+
+def discard(*frames) -> None:
+    """Delete the folders of frames that ``cut`` or ``bucketed`` made and that no later step reads."""
+    for df in frames:
+        if getattr(df, "_cut_table", None):
+            df.sparkSession.sql(f"DROP TABLE IF EXISTS {df._cut_table}")
+        if getattr(df, "_cut_folder", None):
+            drop_folder(df.sparkSession, df._cut_folder)
+
+
+def clean(spark: SparkSession) -> None:
+    """Delete every work folder that this application has made, also those that returned frames still read."""
+    for path in _made.pop(spark.sparkContext.applicationId, []):
+        drop_folder(spark, path)
