@@ -130,6 +130,21 @@ def spans_of(batch: pa.RecordBatch, name: str) -> tuple[np.ndarray, np.ndarray,
     return np.concatenate([[0], np.cumsum(sizes)]).astype(np.int64), flat >> 32, flat & 0xFFFFFFFF
 
 
+def places_within(table: DataFrame, windows: Windows) -> DataFrame:
+    """Place rows of the windows in the spans of column ``probe``, by the marks of ``windows``. For symbols that are bytes."""
+
+    def run(batches):
+        rolling = Rolling()
+        for b, raw in unpacked(batches, windows.piece):
+            per, starts, counts = spans_of(b, "probe")
+            of = np.repeat(np.arange(b.num_rows), np.diff(per))
+            parts = pa.array([raw[r][x : x + n + windows.width - 1] for r, x, n in zip(of, starts, counts)], pa.binary())
+            mark, digest, row, start, count = windows.places(parts, rolling)
+            yield pa.RecordBatch.from_arrays([pa.array(mark, pa.int64()), pa.array(digest, pa.int64()), b.column(0).take(pa.array(of[row], pa.int64())), pa.array((start + starts[row] << 32) + count, pa.int64())], ["mark", "digest", "doc_id", "span"])
+
+    return table.select("doc_id", "z", "probe").mapInArrow(run, "mark long, digest long, doc_id long, span long")
+
+
 def window_digests(table: DataFrame, windows: Windows) -> DataFrame:
     """h1, h2, doc_id, at: two independent hashes of every window in the spans of column ``probe``."""
 
