@@ -3,17 +3,20 @@
 One pass over the texts gives, for each document, the size and a 128-bit mark of its set of word shingles, one key
 per band of MinHash values, and an odd sketch: every (sample number, MinHash value) flips one bit of a parity
 bitmap, so the XOR of two bitmaps holds the samples in which two documents differ. Documents of equal sets form one
-class at once. Every class is compared with the least class of each of its buckets: the population count of the
-XOR estimates the similarity, and pairs that may reach the threshold are confirmed on the full sets. Components of
-the confirmed links follow. A second round then compares, inside buckets that still hold several components, the
-members of different components, so that no link between components is lost and no bucket is paired out in full.
+class at once. Every class is compared with one class of each of its buckets, the one that shares most with others
+(the sum of its buckets' sizes): the population count of the XOR estimates the similarity, and pairs that may reach
+the threshold are confirmed on the full sets. Components of the confirmed links follow. A second round then compares,
+inside buckets that still hold several components, the members of different components, so that no link between
+components is lost and no bucket is paired out in full. There a longer sketch of more samples, made for these
+documents only, screens pairs more closely.
 
-With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6. Both rounds screen by the same number
-of odd bits, which a pair at the threshold exceeds with probability 1e-6 at most.
+With 28 bands of 6 rows, a pair at 85 % shares no bucket with probability 2e-6. Both screens allow a number of odd
+bits which a pair at the threshold exceeds with probability 1e-6 at most.
 
 Defined results: null, empty and blank texts have an empty set and link with nothing; fewer words than a shingle
-form one shingle; repeated rows are copies like any other; ties of ids do not matter; an empty table gives an empty
-result; other columns of the input are ignored here and kept by ``keep_first``.
+form one shingle; rows without an id or with one that other rows have are documents of their own (``rows``), with
+their id in the result; repeated rows are copies like any other; an empty table gives an empty result; other columns
+of the input are ignored here and kept by ``keep_first``.
 """
 
 from __future__ import annotations
@@ -25,12 +28,15 @@ from functools import lru_cache
 import numpy as np
 import pyarrow as pa
 import xxhash
+import zstandard
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from simreuse.llm.components import components
 from simreuse.llm.hashing import U, mix, odd_constants, slices, word_hashes
-from simreuse.session import cut, ship
+from simreuse.llm.repeats import packed, unpacked
+from simreuse.llm.rows import numbered
+from simreuse.session import bucketed, cut, discard, ship
 
 WORDS64 = 8  # 64-bit words of a sketch
 
@@ -43,6 +49,8 @@ class Plan:
     rows: int = 6
     miss: float = 1e-6
     seed: int = 11
+    fine_samples: int = 512
+    fine_words: int = 16  # 64-bit words of the longer sketch
 
     @property
     def samples(self) -> int:
@@ -53,6 +61,10 @@ class Plan:
         """Odd bits between two sketches that a pair at the threshold exceeds with probability ``miss`` at most."""
         return odd_limit(self.samples, self.percent, self.miss)
 
+    @property
+    def most_odd_fine(self) -> int:
+        return odd_limit(self.fine_samples, self.percent, self.miss, 64 * self.fine_words)
+
 
 @lru_cache
 def odd_limit(samples: int, percent: int, miss: float, bits: int = 64 * WORDS64) -> int:
@@ -93,22 +105,33 @@ def shingle_sets(text: pa.Array, plan: Plan) -> list[np.ndarray]:
     return out
 
 
-def sign(sets: list[np.ndarray], plan: Plan) -> tuple[np.ndarray, np.ndarray]:
-    """Band keys (rows x bands) and sketches (rows x WORDS64) of nonempty sets, as int64."""
-    k, flat = plan.samples, np.concatenate(sets)
+def _minima(sets: list[np.ndarray], samples: int, seed: int) -> np.ndarray:
+    """(samples, rows): the MinHash values of nonempty sets."""
+    flat = np.concatenate(sets)
     starts = np.concatenate([[0], np.cumsum([len(s) for s in sets])[:-1]])
-    a, r, salt = odd_constants(k, plan.seed + 1), odd_constants(k, plan.seed + 2), odd_constants(k, plan.seed + 3)
-    least, buf = np.empty((k, len(sets)), np.uint64), np.empty_like(flat)
-    for i in range(k):
+    a, r = odd_constants(samples, seed + 1), odd_constants(samples, seed + 2)
+    least, buf = np.empty((samples, len(sets)), np.uint64), np.empty_like(flat)
+    for i in range(samples):
         np.bitwise_xor(flat, r[i], out=buf)
         np.multiply(buf, a[i], out=buf)
         least[i] = np.minimum.reduceat(buf, starts)
-    keyed = mix(least ^ salt[:, None])
-    keys = mix(keyed.reshape(plan.bands, plan.rows, -1).sum(1, dtype=np.uint64) + np.arange(plan.bands, dtype=np.uint64)[:, None] * salt[0]).T
-    bits = 64 * WORDS64
-    place = (keyed >> U(64 - int(math.log2(bits)))).astype(np.int64) + np.arange(len(sets)) * bits
-    parity = (np.bincount(place.ravel(), minlength=len(sets) * bits) & 1).astype(np.uint8)
-    return np.ascontiguousarray(keys).view(np.int64), np.packbits(parity).reshape(len(sets), -1).view(np.int64)
+    return least
+
+
+def _odd(least: np.ndarray, seed: int, n_words: int) -> tuple[np.ndarray, np.ndarray]:
+    """Salted MinHash values, and the parity bitmaps they flip (rows x n_words, int64)."""
+    keyed, bits, n = mix(least ^ odd_constants(len(least), seed + 3)[:, None]), 64 * n_words, least.shape[1]
+    place = (keyed >> U(64 - int(math.log2(bits)))).astype(np.int64) + np.arange(n) * bits
+    parity = (np.bincount(place.ravel(), minlength=n * bits) & 1).astype(np.uint8)
+    return keyed, np.packbits(parity).reshape(n, -1).view(np.int64)
+
+
+def sign(sets: list[np.ndarray], plan: Plan) -> tuple[np.ndarray, np.ndarray]:
+    """Band keys (rows x bands) and sketches (rows x WORDS64) of nonempty sets, as int64."""
+    keyed, sketch = _odd(_minima(sets, plan.samples, plan.seed), plan.seed, WORDS64)
+    salt = odd_constants(1, plan.seed + 3)[0]
+    keys = mix(keyed.reshape(plan.bands, plan.rows, -1).sum(1, dtype=np.uint64) + np.arange(plan.bands, dtype=np.uint64)[:, None] * salt).T
+    return np.ascontiguousarray(keys).view(np.int64), sketch
 
 
 def signatures(docs: DataFrame, plan: Plan) -> DataFrame:
@@ -129,75 +152,114 @@ def signatures(docs: DataFrame, plan: Plan) -> DataFrame:
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text")).mapInArrow(run, "doc_id long, n_shingles long, m1 long, m2 long, bands array<long>, " + ", ".join(f"{n} long" for n in names))
 
 
-def _near(x: str, y: str, plan: Plan):
+def fine_sketches(texts: DataFrame, plan: Plan) -> DataFrame:
+    """doc_id, f0, f1, ...: the longer sketches of packed texts with a nonempty set."""
+    names = [f"f{i}" for i in range(plan.fine_words)]
+
+    def run(batches):
+        for b, raw in unpacked(batches, 1 << 20):
+            sets = shingle_sets(pa.array(raw, pa.binary()).cast(pa.string()), plan)
+            sketch = _odd(_minima(sets, plan.fine_samples, plan.seed + 50), plan.seed + 50, plan.fine_words)[1]
+            yield pa.RecordBatch.from_arrays([b.column(0), *[pa.array(sketch[:, i]) for i in range(plan.fine_words)]], ["doc_id", *names])
+
+    return texts.select("doc_id", "z").mapInArrow(run, "doc_id long, " + ", ".join(f"{n} long" for n in names))
+
+
+def _near(x: str, y: str, name: str, n_words: int, most: int, plan: Plan):
     """Sizes and sketches of two sides allow the threshold."""
-    odd = sum((F.bit_count(F.col(f"s{i}_{x}").bitwiseXOR(F.col(f"s{i}_{y}"))) for i in range(WORDS64)), F.lit(0))
+    odd = sum((F.bit_count(F.col(f"{name}{i}_{x}").bitwiseXOR(F.col(f"{name}{i}_{y}"))) for i in range(n_words)), F.lit(0))
     n, m = F.col(f"n_shingles_{x}"), F.col(f"n_shingles_{y}")
-    return (100 * F.least(n, m) >= plan.percent * F.greatest(n, m)) & (odd <= plan.most_odd)
+    return (100 * F.least(n, m) >= plan.percent * F.greatest(n, m)) & (odd <= most)
 
 
 def _screened(pairs: DataFrame, reps: DataFrame, plan: Plan) -> DataFrame:
     """Pairs whose sizes and sketches allow the threshold."""
     names = ["doc_id", "n_shingles", *[f"s{i}" for i in range(WORDS64)]]
     side = lambda x: reps.select(*[F.col(n).alias(f"{n}_{x}") for n in names])
-    return pairs.join(side("a"), F.col("a") == F.col("doc_id_a")).join(side("b"), (F.col("b") == F.col("doc_id_b")) & _near("a", "b", plan)).select("a", "b")
+    return pairs.join(side("a"), F.col("a") == F.col("doc_id_a")).join(side("b"), (F.col("b") == F.col("doc_id_b")) & _near("a", "b", "s", WORDS64, plan.most_odd, plan)).select("a", "b")
 
 
-def _confirmed(pairs: DataFrame, docs: DataFrame, plan: Plan) -> DataFrame:
+def _confirmed(pairs: DataFrame, texts: DataFrame, plan: Plan) -> DataFrame:
     """Pairs whose full sets reach the threshold. ``b`` may repeat often, ``a`` rarely does."""
-    texts = docs.select(F.col("doc_id").cast("long").alias("_id"), F.col("text").cast("string").alias("_text"))
-    both = pairs.join(texts.withColumnRenamed("_text", "x"), F.col("a") == F.col("_id")).drop("_id").join(texts.withColumnRenamed("_text", "y"), F.col("b") == F.col("_id")).drop("_id")
+    pairs = cut(pairs, "candidates")
+    # The texts of b are written anew, so that the join on a hot one can be split.
+    right = cut(texts.join(pairs.select(F.col("b").alias("_b")).distinct(), F.col("doc_id") == F.col("_b"), "left_semi").select(F.col("doc_id").alias("_id"), F.col("z").alias("y")), "right")
+    left = texts.join(pairs, F.col("doc_id") == F.col("a")).select("a", "b", F.col("z").alias("x"))
+    both = left.join(right, F.col("b") == F.col("_id")).select("a", "b", F.col("x").alias("z"), "y")
 
     def run(batches):
         last: tuple = (None, None)
-        for b in slices(slices(batches, "x"), "y"):
-            right = b.column(b.schema.get_field_index("b")).to_pylist()
-            xs, keep = shingle_sets(b.column(b.schema.get_field_index("x")), plan), []
-            for i, (x, who) in enumerate(zip(xs, right)):
+        d = zstandard.ZstdDecompressor()
+        for b, raw in unpacked(batches):
+            right, other, keep = b.column(1).to_pylist(), b.column(3), []
+            for i, (x, who) in enumerate(zip(shingle_sets(pa.array(raw, pa.binary()).cast(pa.string()), plan), right)):
                 if last[0] != who:
-                    last = (who, shingle_sets(b.column(b.schema.get_field_index("y")).slice(i, 1), plan)[0])
-                both = len(np.intersect1d(x, last[1], assume_unique=True))
-                if 100 * both >= plan.percent * (len(x) + len(last[1]) - both):
+                    last = (who, shingle_sets(pa.array([d.decompress(other[i].as_py())], pa.binary()).cast(pa.string()), plan)[0])
+                common = len(np.intersect1d(x, last[1], assume_unique=True))
+                if 100 * common >= plan.percent * (len(x) + len(last[1]) - common):
                     keep.append(i)
-            yield pa.RecordBatch.from_arrays([b.column(b.schema.get_field_index(n)).take(pa.array(keep, pa.int32())) for n in ("a", "b")], ["a", "b"])
+            yield b.select([0, 1]).take(pa.array(keep, pa.int32()))
 
     return both.mapInArrow(run, "a long, b long")
 
 
-def near_duplicates(docs: DataFrame, plan: Plan = Plan()) -> DataFrame:
-    """doc_id, n_shingles, component_id, kept; one row per row of ``docs``."""
-    ship(docs.sparkSession)
-    signed = cut(signatures(docs, plan), "signatures")
+def _components(rows: DataFrame, plan: Plan) -> DataFrame:
+    """doc_id, n_shingles, component_id of rows (doc_id, text) with ids that are unique and not null."""
+    ship(rows.sparkSession)
+    texts = bucketed(packed(rows), "doc_id", "texts")
+    signed = cut(signatures(rows, plan), "signatures")
     nonempty = signed.where("n_shingles > 0")
-    least = nonempty.groupBy("m1", "m2").agg(F.min("doc_id").alias("rep"))
-    classes = cut(signed.select("doc_id", "n_shingles", "m1", "m2").join(least.withColumnsRenamed({"m1": "k1", "m2": "k2"}), (F.col("m1") == F.col("k1")) & (F.col("m2") == F.col("k2")) & (F.col("n_shingles") > 0), "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep")), "classes")
-    reps = nonempty.join(classes.where("doc_id = rep").select(F.col("rep").alias("_r")).distinct(), F.col("doc_id") == F.col("_r"), "left_semi").dropDuplicates(["doc_id"])
-    reps = cut(reps.drop("m1", "m2"), "reps")
-    keys = reps.select("doc_id", F.explode("bands").alias("key"))
-
-    first = keys.groupBy("key").agg(F.min("doc_id").alias("b"), F.count("*").alias("n")).where("n > 1").select(F.col("key").alias("k"), "b")
-    pairs = cut(keys.join(first, F.col("key") == F.col("k")).where("doc_id <> b").select(F.col("doc_id").alias("a"), "b").distinct(), "pairs")
-    links = cut(_confirmed(_screened(pairs, reps, plan), docs, plan), "links")
+    least = cut(nonempty.groupBy("m1", "m2").agg(F.min("doc_id").alias("rep")).withColumnsRenamed({"m1": "k1", "m2": "k2"}), "heads")
+    classes = cut(signed.select("doc_id", "n_shingles", "m1", "m2").join(least, (F.col("m1") == F.col("k1")) & (F.col("m2") == F.col("k2")) & (F.col("n_shingles") > 0), "left").select("doc_id", "n_shingles", F.coalesce("rep", "doc_id").alias("rep")), "classes")
+    reps = cut(nonempty.join(least.select(F.col("rep").alias("_r")), F.col("doc_id") == F.col("_r"), "left_semi").drop("m1", "m2"), "reps")
+    discard(signed, least)
+
+    # Buckets of two classes or more; the class that shares most with others stands for each.
+    keys = reps.select("doc_id", F.posexplode("bands").alias("band", "key"))
+    sizes = cut(keys.groupBy("key").agg(F.count("*").alias("size")).where("size > 1").select(F.col("key").alias("k"), "size"), "sizes")
+    shared = cut(keys.join(sizes, F.col("key") == F.col("k")).drop("k"), "shared")
+    weight = shared.groupBy("doc_id").agg(F.sum("size").alias("weight")).withColumnRenamed("doc_id", "_w")
+    centres = cut(shared.join(weight, F.col("doc_id") == F.col("_w")).groupBy(F.col("key").alias("k")).agg(F.max(F.struct("weight", -F.col("doc_id"))).alias("x")).select("k", (-F.col("x.col2")).alias("b")), "centres")
+    pairs = cut(shared.join(centres, F.col("key") == F.col("k")).where("doc_id <> b").select(F.col("doc_id").alias("a"), "b").distinct(), "pairs")
+    links = cut(_confirmed(_screened(pairs, reps, plan), texts, plan), "links")
     named = components(links)
 
     # The second round: buckets that hold more than one component.
-    sketch = [f"s{i}" for i in range(WORDS64)]
-    own = reps.select("doc_id", "n_shingles", "bands").join(named, F.col("doc_id") == F.col("node"), "left").select("doc_id", "n_shingles", "bands", F.coalesce("component", "doc_id").alias("c"))
-    keyed = own.select("doc_id", "n_shingles", "c", "bands", F.posexplode("bands").alias("band", "key"))
-    mixed = keyed.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select(F.col("key").alias("k"))
-    # Sizes and sketches are compared inside the join, so that it gives only pairs that may be links.
-    open_rows = cut(keyed.join(mixed, F.col("key") == F.col("k"), "left_semi").join(reps.select(F.col("doc_id").alias("_r"), *sketch), F.col("doc_id") == F.col("_r")).drop("_r"), "open")
+    own = cut(shared.select("doc_id", "band", "key").join(named, F.col("doc_id") == F.col("node"), "left").select("doc_id", "band", "key", F.coalesce("component", "doc_id").alias("c")), "own")
+    mixed = cut(own.groupBy("key").agg(F.min("c").alias("lo"), F.max("c").alias("hi")).where("lo <> hi").select(F.col("key").alias("k")), "mixed")
+    open_keys = cut(own.join(mixed, F.col("key") == F.col("k"), "left_semi"), "open")
+    who = cut(open_keys.select(F.col("doc_id").alias("_o")).distinct(), "who")
+    fine = fine_sketches(texts.join(who, F.col("doc_id") == F.col("_o"), "left_semi"), plan)
+    told = reps.select(F.col("doc_id").alias("_r"), "n_shingles", "bands").join(fine.withColumnRenamed("doc_id", "_f"), F.col("_r") == F.col("_f")).drop("_f")
+    open_rows = cut(open_keys.join(told, F.col("doc_id") == F.col("_r")).drop("_r"), "open")
     x, y = (open_rows.select(*[F.col(n).alias(f"{n}_{s}") for n in open_rows.columns]) for s in "xy")
-    # A pair counts in the first band that it shares.
+    # A pair counts in the first band that it shares. Sizes and sketches are compared inside the join.
     earlier = F.exists(F.zip_with(F.slice("bands_x", F.lit(1), F.col("band_x")), F.slice("bands_y", F.lit(1), F.col("band_x")), lambda p, q: p == q), lambda same: same)
-    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & _near("x", "y", plan) & ~earlier
-    others = x.join(y, near).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b")).distinct().join(pairs, ["a", "b"], "left_anti")
-    more = cut(_confirmed(others, docs, plan), "links")
+    near = (F.col("key_x") == F.col("key_y")) & (F.col("doc_id_x") > F.col("doc_id_y")) & (F.col("c_x") != F.col("c_y")) & _near("x", "y", "f", plan.fine_words, plan.most_odd_fine, plan) & ~earlier
+    others = x.join(y, near).select(F.col("doc_id_x").alias("a"), F.col("doc_id_y").alias("b"))
+    compared = pairs.select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b"))
+    more = cut(_confirmed(others.join(compared, ["a", "b"], "left_anti"), texts, plan), "links")
     named = components(links.unionAll(more))
-    return classes.join(named, F.col("rep") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id")).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    discard(reps, sizes, shared, centres, pairs, own, mixed, open_keys, who, open_rows, texts)
+    return classes.join(named, F.col("rep") == F.col("node"), "left").select("doc_id", "n_shingles", F.coalesce("component", "rep").alias("component_id"))
+
+
+def near_duplicates(docs: DataFrame, plan: Plan = Plan()) -> DataFrame:
+    """doc_id, n_shingles, component_id, kept; one row per row of ``docs``.
+
+    ``component_id`` is null for the component whose first document has no id; a document is kept when it is the first
+    row of its component.
+    """
+    rows = numbered(docs)
+    out = _components(rows.keyed("text"), plan).withColumn("kept", F.col("doc_id") == F.col("component_id"))
+    return rows.named(out, "component_id")
 
 
 def keep_first(docs: DataFrame, plan: Plan = Plan()) -> DataFrame:
-    """``docs`` without near copies: one document of each component stays, the one of the least id."""
-    kept = near_duplicates(docs, plan).where("kept").select(F.col("doc_id").alias("_id")).distinct()
-    return docs.join(kept, docs["doc_id"] == kept["_id"], "left_semi").dropDuplicates(["doc_id"])
+    """``docs`` without near copies: the first row of each component stays, in the order of ids, null first.
+
+    Rows without an id, or with one that others have, are documents of their own: no other row goes with them.
+    """
+    rows = numbered(docs)
+    kept = _components(rows.keyed("text"), plan).where("doc_id = component_id").select(F.col("doc_id").alias("_id"))
+    return rows.table.join(kept, F.col("_row") == F.col("_id"), "left_semi").select(*docs.columns)
