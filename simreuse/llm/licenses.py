@@ -17,8 +17,10 @@ columns of the input are kept unless an output has their name.
 
 from __future__ import annotations
 
+import json
 import math
 import re
+from collections.abc import Sequence
 from dataclasses import dataclass, field
 
 from pyspark.sql import Column, DataFrame
@@ -58,7 +60,7 @@ BASE = (
     Template("cc-by-nc", "cc by nc", base=True),
 )
 
-#: Wordings of common public licences.
+#: Wordings of common public licences and notices.
 KNOWN = (
     Template("gpl-3", "licensed under the gnu general public license version 3", ("gnu general public license version 3",)),
     Template("gpl-2", "licensed under the gnu general public license version 2", ("gnu general public license version 2",)),
@@ -76,6 +78,56 @@ KNOWN = (
     Template("cc0", "cc0 1 0 universal public domain dedication", ("cc0 1 0 universal",)),
     Template("unlicense", "this is free and unencumbered software released into the public domain", ("free and unencumbered software",)),
     Template("all-rights-reserved", "all rights reserved", ("all rights reserved",)),
+    Template(
+        "mit",
+        "Permission is hereby granted, free of charge, to any person obtaining a copy of this software and associated documentation files (the Software), to deal in the Software without restriction, including without limitation the rights to use, copy, modify, merge, publish, distribute, sublicense, and/or sell copies of the Software, and to permit persons to whom the Software is furnished to do so, subject to the following conditions: The above copyright notice and this permission notice shall be included in all copies or substantial portions of the Software. The Software is provided as is, without warranty of any kind, express or implied, including but not limited to the warranties of merchantability, fitness for a particular purpose and noninfringement.",
+        ("to deal in the software without restriction",),
+    ),
+    Template(
+        "isc",
+        "Permission to use, copy, modify, and/or distribute this software for any purpose with or without fee is hereby granted, provided that the above copyright notice and this permission notice appear in all copies. The software is provided as is and the author disclaims all warranties with regard to this software including all implied warranties of merchantability and fitness. In no event shall the author be liable for any special, direct, indirect, or consequential damages",
+        ("the author disclaims all warranties with regard to this software",),
+    ),
+    Template(
+        "bsd",
+        "Redistribution and use in source and binary forms, with or without modification, are permitted provided that the following conditions are met: Redistributions of source code must retain the above copyright notice, this list of conditions and the following disclaimer. Redistributions in binary form must reproduce the above copyright notice, this list of conditions and the following disclaimer in the documentation and/or other materials provided with the distribution.",
+        ("redistributions of source code must retain the above copyright notice",),
+    ),
+    Template(
+        "apache-2",
+        "Licensed under the Apache License, Version 2.0 (the License); you may not use this file except in compliance with the License. You may obtain a copy of the License at http://www.apache.org/licenses/LICENSE-2.0 Unless required by applicable law or agreed to in writing, software distributed under the License is distributed on an AS IS BASIS, WITHOUT WARRANTIES OR CONDITIONS OF ANY KIND, either express or implied. See the License for the specific language governing permissions and limitations under the License.",
+        ("you may not use this file except in compliance with the license",),
+    ),
+    Template(
+        "gpl-3",
+        "This program is free software: you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation, either version 3 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.",
+        ("either version 3 of the license",),
+    ),
+    Template(
+        "gpl-2",
+        "This program is free software; you can redistribute it and/or modify it under the terms of the GNU General Public License as published by the Free Software Foundation; either version 2 of the License, or (at your option) any later version. This program is distributed in the hope that it will be useful, but WITHOUT ANY WARRANTY; without even the implied warranty of MERCHANTABILITY or FITNESS FOR A PARTICULAR PURPOSE.",
+        ("either version 2 of the license",),
+    ),
+    Template(
+        "mpl-2",
+        "This Source Code Form is subject to the terms of the Mozilla Public License, v. 2.0. If a copy of the MPL was not distributed with this file, You can obtain one at http://mozilla.org/MPL/2.0/.",
+        ("if a copy of the mpl was not distributed with this file",),
+    ),
+    Template(
+        "unlicense",
+        "This is free and unencumbered software released into the public domain. Anyone is free to copy, modify, publish, use, compile, sell, or distribute this software, either in source code form or as a compiled binary, for any purpose, commercial or non-commercial, and by any means.",
+        ("anyone is free to copy modify publish use compile sell or distribute this software",),
+    ),
+    Template(
+        "zlib",
+        "This software is provided as-is, without any express or implied warranty. In no event will the authors be held liable for any damages arising from the use of this software. Permission is granted to anyone to use this software for any purpose, including commercial applications, and to alter it and redistribute it freely, subject to the following restrictions",
+        ("alter it and redistribute it freely",),
+    ),
+    Template(
+        "bsl-1",
+        "Boost Software License - Version 1.0. Permission is hereby granted, free of charge, to any person or organization obtaining a copy of the software and accompanying documentation covered by this license",
+        ("boost software license version 1 0",),
+    ),
 )
 
 
@@ -101,74 +153,69 @@ def postings(t: Template, df: dict[str, int], n_docs: int, rare: int) -> list[tu
     return [(w, i, idf(w)) for i, w in enumerate(t.words) if w in best]
 
 
-def _stands(words: Column, at: Column, phrase: tuple[str, ...]) -> Column:
-    out = F.lit(True)
-    for i, w in enumerate(phrase):
-        out = out & F.coalesce(F.get(words, at + i) == w, F.lit(False))
-    return out
+#: Kinds of the two constants: where a looked-up word stands, and what each template holds.
+_LOOKUP = "map<string,array<struct<t:int,p:int>>>"
+_INDEX = "array<struct<label:string,posts:array<struct<w:string,p:int,x:double>>,keys:array<struct<p:int,ws:array<string>>>>>"
 
 
-def scan(docs: DataFrame, known: tuple[Template, ...] = KNOWN, base: tuple[Template, ...] = BASE, rare: int = 6, share: float = 0.7) -> DataFrame:
+def index_of(templates: Sequence[Template], lists: list[list[tuple[str, int, float]]]) -> tuple[dict, list]:
+    """The two constants. Every template is looked up by its rarest word; since others than base ones may lack it, also by the next two."""
+    lookup: dict[str, list] = {}
+    index = []
+    for k, (t, posts) in enumerate(zip(templates, lists)):
+        total = sum(x for _, _, x in posts)
+        tops = list(dict.fromkeys(w for w, _, _ in sorted(posts, key=lambda x: (-x[2], x[0]))))[: 1 if t.base else 3]
+        for w, p, _ in posts:
+            if w in tops:
+                lookup.setdefault(w, []).append({"t": k, "p": p})
+        keys = [{"p": p, "ws": list(ws)} for p, ws in t.places_of_keys()]
+        index.append({"label": t.label, "posts": [{"w": w, "p": p, "x": x / total} for w, p, x in posts], "keys": keys})
+    return lookup, index
+
+
+def scan(docs: DataFrame, known: tuple[Template, ...] = KNOWN, base: tuple[Template, ...] = BASE, rare: int = 8, share: float = 0.7) -> DataFrame:
     """All columns of ``docs`` and n_words, n_base, first_word, last_word, base_labels, labels, score.
 
     ``score`` is the greatest share of a template's weights that stand at one place, 0 without a verified template.
     """
     templates = (*base, *known)
     df, n_docs = document_frequencies(docs, {w for t in templates for w in t.words})
-    lists = [postings(t, df, n_docs, rare) for t in templates]
-    # Every template is looked up by its rarest word; when a fuzzy match may lack it, also by the next ones.
-    anchors = [sorted(p, key=lambda x: (-x[2], x[1]))[: 1 if t.base else 3] for t, p in zip(templates, lists)]
-    looked = sorted({w for a in anchors for w, _, _ in a})
+    lookup, index = index_of(templates, [postings(t, df, n_docs, rare) for t in templates])
+    looked, n = sorted(lookup), len(base)
+    places = F.from_json(F.lit(json.dumps(lookup)), _LOOKUP)
+    held = F.from_json(F.lit(json.dumps(index)), _INDEX)
 
     w = F.col("_words")
     # Positions of looked-up words: the only words of a file that are touched more than once.
     hits = F.filter(F.transform(w, lambda x, i: F.when(x.isin(looked), i)), lambda i: i.isNotNull())
-    found = docs.withColumn("_words", license_words(F.col("text"))).withColumn("_hits", F.when(F.exists(w, lambda x: x.isin(looked)), hits).otherwise(F.array().cast("array<int>")))
-
-    def matches(t: Template, posts: list, tops: list) -> Column:
-        total = sum(p[2] for p in posts)
-
-        def begins(i: Column) -> Column:
-            return F.array(*[F.when(F.get(w, i) == a, i - p) for a, p, _ in tops])
-
-        def weight(at: Column) -> Column:
-            out = F.lit(0.0)
-            for word, p, x in posts:
-                out = out + F.when(F.get(w, at + p) == word, F.lit(x / total)).otherwise(F.lit(0.0))
-            return F.least(out, F.lit(1.0))
-
-        def verified(at: Column) -> Column:
-            out = F.lit(True)
-            for p, phrase in t.places_of_keys():
-                out = out & _stands(w, at + p, phrase)
-            return out
+    starts = F.array_distinct(F.flatten(F.transform(hits, lambda i: F.transform(F.element_at(places, F.get(w, i)), lambda p: F.struct(p["t"].alias("t"), (i - p["p"]).alias("at"))))))
 
-        starts = F.array_distinct(F.filter(F.flatten(F.transform(F.col("_hits"), begins)), lambda x: x.isNotNull()))
-        scored = F.transform(F.filter(starts, verified), lambda at: F.struct(at.alias("at"), weight(at).alias("weight")))
-        return F.filter(scored, lambda x: x["weight"] >= share)
+    def stands(c: Column) -> Column:
+        ahead = lambda k: c["at"] + k["p"]
+        return F.forall(F.get(held, c["t"])["keys"], lambda k: F.when((ahead(k) >= 0) & (ahead(k) < F.size(w)), F.slice(w, F.greatest(ahead(k) + 1, F.lit(1)), F.size(k["ws"])) == k["ws"]).otherwise(F.lit(False)))
 
-    fields = [matches(t, p, a).alias(f"t{k}") for k, (t, p, a) in enumerate(zip(templates, lists, anchors))]
+    def weight(c: Column) -> Column:
+        found = F.aggregate(F.get(held, c["t"])["posts"], F.lit(0.0), lambda a, p: a + F.when(F.get(w, c["at"] + p["p"]) == p["w"], p["x"]).otherwise(F.lit(0.0)))
+        return F.least(found, F.lit(1.0))
 
-    none = F.array().cast("array<struct<at:int,weight:double>>")
-    found = found.withColumn("_found", F.when(F.size("_hits") > 0, F.struct(*fields)).otherwise(F.struct(*[none.alias(f"t{k}") for k in range(len(templates))])))
-    each = [F.col(f"_found.t{k}") for k in range(len(templates))]
-    n = len(base)
     # A base phrase holds its key phrase whole, so its weight is always 1.
-    base_at = F.flatten(F.array(*[F.transform(c, lambda x: x["at"]) for c in each[:n]]))
+    scored = F.transform(F.filter(starts, stands), lambda c: F.struct(c["t"].alias("t"), c["at"].alias("at"), F.when(c["t"] < n, F.lit(1.0)).otherwise(weight(c)).alias("weight")))
+    none = F.array().cast("array<struct<t:int,at:int,weight:double>>")
+    found = docs.withColumn("_words", license_words(F.col("text"))).withColumn("_found", F.when(F.exists(w, lambda x: x.isin(looked)), F.filter(scored, lambda x: x["weight"] >= share)).otherwise(none))
+    of_base = F.transform(F.filter("_found", lambda x: x["t"] < n), lambda x: x["at"])
 
     def joined(upto: int) -> Column:
-        names = F.array(*[F.when(F.size(c) > 0, F.lit(t.label)) for c, t in zip(each[:upto], templates)])
-        return F.array_join(F.array_sort(F.array_distinct(F.filter(names, lambda x: x.isNotNull()))), ",")
+        names = F.transform(F.filter("_found", lambda x: x["t"] < upto), lambda x: F.get(held, x["t"])["label"])
+        return F.array_join(F.array_sort(F.array_distinct(names)), ",")
 
-    weights = F.flatten(F.array(*[F.transform(c, lambda x: x["weight"]) for c in each]))
     return found.withColumns(
         {
             "n_words": F.size(w).cast("long"),
-            "n_base": F.size(base_at).cast("long"),
-            "first_word": F.array_min(base_at).cast("long"),
-            "last_word": F.array_max(base_at).cast("long"),
+            "n_base": F.size(of_base).cast("long"),
+            "first_word": F.array_min(of_base).cast("long"),
+            "last_word": F.array_max(of_base).cast("long"),
             "base_labels": joined(n),
             "labels": joined(len(templates)),
-            "score": F.coalesce(F.array_max(weights), F.lit(0.0)),
+            "score": F.coalesce(F.array_max(F.transform("_found", lambda x: x["weight"])), F.lit(0.0)),
         }
-    ).drop("_words", "_hits", "_found")
+    ).drop("_words", "_found")
