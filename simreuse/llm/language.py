@@ -15,6 +15,7 @@ an empty result; other columns of the input are ignored.
 
 from __future__ import annotations
 
+import re
 import zlib
 from dataclasses import dataclass
 
@@ -30,6 +31,7 @@ from simreuse.session import ship
 SEQ = 64
 BITS = 15
 UND = "und"
+WORD = re.compile("[^\x20\x09-\x0d]+")
 
 
 def has_letter(word: str) -> bool:
@@ -91,18 +93,18 @@ class Field:
         return np.add.reduceat(self.weights[[x for f in lists for x in f]], first, axis=0)
 
 
-def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]], labels: list[str], rounds: int = 40, rate: float = 0.1, decay: float = 1e-4, most_words: int = 60_000, seed: int = 3) -> Field:
-    """Fit a field to (language, words) pairs by Adam on all sequences at once."""
+def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]], labels: list[str], rounds: int = 40, rate: float = 0.1, decay: float = 1e-4, sample_words: int = 15_000, seed: int = 3) -> Field:
+    """Fit a field to (language, words) pairs by Adam on all sequences at once; a language stops at ``sample_words``."""
     rng = np.random.Generator(np.random.PCG64(seed))
     k, number = len(labels), {x: i for i, x in enumerate(labels)}
     runs: list[tuple[int, list[str]]] = []
     for lang, ws in texts:
         runs += [(number[lang], ws[i : i + SEQ]) for i in range(0, len(ws), SEQ)]
     rng.shuffle(runs)
-    sequences, size = [], 0
+    sequences, size, used = [], 0, np.zeros(k, np.int64)
     for i, (lang, ws) in enumerate(runs):
-        if size >= most_words:
-            break
+        if used[lang] >= sample_words:
+            continue
         if i % 2 and i + 1 < len(runs):
             other, more = runs[i + 1]
             a, b = rng.integers(1, len(ws) + 1), rng.integers(1, len(more) + 1)
@@ -110,6 +112,7 @@ def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]
         else:
             tags = [lang] * len(ws)
         sequences.append((ws, tags))
+        used += np.bincount(tags, minlength=k)
         size += len(ws)
     vocabulary = {w: i for i, w in enumerate(dict.fromkeys(w for ws, _ in sequences for w in ws))}
     lists = [features(core(w), lexicon) for w in vocabulary]
@@ -139,7 +142,7 @@ def train(texts: list[tuple[str, list[str]]], lexicon: dict[str, tuple[int, ...]
     return Field(labels, lexicon, *p)
 
 
-def fit(docs: DataFrame, sample_docs: int = 120, share: float = 2e-4) -> Field | None:
+def fit(docs: DataFrame, sample_docs: int = 120, sample_words: int = 15_000, share: float = 2e-4) -> Field | None:
     """Train on documents with text and lang. The lexicon counts all of them; the weights see the sample."""
     known = docs.select("text", "lang").where("text is not null and lang is not null")
     counts = known.select("lang", F.explode(F.transform(word_column(F.col("text")), F.lower)).alias("w")).groupBy("lang", "w").count()
@@ -159,11 +162,11 @@ def fit(docs: DataFrame, sample_docs: int = 120, share: float = 2e-4) -> Field |
     drawn = F.coalesce(*[F.when(F.col("lang") == x, h < F.lit(int(min(1.0, (2 * sample_docs + 20) / counts_of[x]) * (1 << 30)))) for x in labels])
     texts, taken = [], dict.fromkeys(labels, 0)
     for r in sorted(docs.where("text is not null and lang is not null").where(drawn).select(h.alias("h"), "text", "lang").collect()):
-        ws = [w for w in r["text"].split() if has_letter(w)]
+        ws = [w for w in WORD.findall(r["text"]) if has_letter(w)]
         if ws and taken[r["lang"]] < sample_docs:
             taken[r["lang"]] += 1
             texts.append((r["lang"], ws))
-    return train(texts, lexicon, labels) if texts else None
+    return train(texts, lexicon, labels, sample_words=sample_words) if texts else None
 
 
 class Labeller:

@@ -42,13 +42,13 @@ def targets(sizes: DataFrame, weights: Sequence[int] = (1, 2, 3), max_epochs: in
     return ranked.withColumn("final", fits["level"]).select("source", "source_size", F.when(F.col("ratio") < F.col("final"), F.col("cap")).otherwise(F.least(F.col("final") * F.col("w"), F.col("cap"))).alias("target"))
 
 
-def mix(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), max_epochs: int = 3, seed: int = 17, size: Column | None = None) -> DataFrame:
-    """doc_id, size, source_size, target, taken, repeats, source of every document.
+def mix(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), max_epochs: int = 3, seed: int = 17, size: Column | None = None, carried: Sequence[str] = ()) -> DataFrame:
+    """doc_id, size, source_size, target, taken, repeats, source of every document, and the columns ``carried``.
 
     ``taken`` counts the words that the mix takes from the document, whole and fractional repetitions together;
     ``repeats`` is the same in whole documents, for mixes that cut none.
     """
-    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), (F.size(words(F.col("text"))) if size is None else size).cast("long").alias("size"), F.xxhash64(F.lit(seed), F.col("doc_id")).alias("_order"))
+    sized = docs.select("doc_id", F.col("source").cast("string").alias("source"), (F.size(words(F.col("text"))) if size is None else size).cast("long").alias("size"), F.xxhash64(F.lit(seed), F.col("doc_id")).alias("_order"), *carried)
     sized = sized.withColumn("_range", F.pmod(F.shiftrightunsigned("_order", 40), F.lit(RANGES)).cast("int"))
     # One row per source and range: the sums by range also give the source totals.
     per_range = sized.groupBy("source", "_range").agg(F.sum("size").alias("range_size"))
@@ -66,11 +66,16 @@ def mix(docs: DataFrame, weights: Sequence[int] = (1, 2, 3), max_epochs: int = 3
     limit = F.lit(max_epochs).cast("long")
     taken = F.least(F.col("_whole") * F.col("size") + rest, limit * F.col("size"))
     repeats = F.least(limit, F.col("_whole") + F.when((F.col("size") > 0) & (2 * rest >= F.col("size")), 1).otherwise(0))
-    return ran.select("doc_id", "size", "source_size", "target", taken.alias("taken"), repeats.cast("long").alias("repeats"), "source")
+    return ran.select("doc_id", "size", "source_size", "target", taken.alias("taken"), repeats.cast("long").alias("repeats"), "source", *carried)
 
 
 def repeat_rows(docs: DataFrame, **options) -> DataFrame:
-    """The mix itself: every row of ``docs`` as often as the mix takes it, with its own columns."""
-    plan = mix(docs, **options).where("repeats > 0").select(F.col("doc_id").alias("_id"), F.col("repeats").alias("_n")).groupBy("_id").agg(F.max("_n").alias("_n"))
-    kept = docs.join(plan, docs["doc_id"] == plan["_id"])
-    return kept.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_n")))).select(*[docs[c] for c in docs.columns])
+    """The mix itself: every row of ``docs`` as often as the mix takes it, with its own columns.
+
+    A row is found again by its id, source and a hash of its text, any of which may be null; equal rows are all taken
+    as often as the most taken one of them.
+    """
+    marked = docs.withColumn("_mark", F.xxhash64("text"))
+    plan = mix(marked, carried=["_mark"], **options).where("repeats > 0").groupBy(F.col("doc_id").alias("_id"), F.col("source").alias("_source"), F.col("_mark").alias("_m")).agg(F.max("repeats").alias("_n"))
+    kept = marked.join(plan, F.col("doc_id").eqNullSafe(F.col("_id")) & F.col("source").cast("string").eqNullSafe(F.col("_source")) & (F.col("_mark") == F.col("_m")))
+    return kept.withColumn("_copy", F.explode(F.sequence(F.lit(1).cast("long"), F.col("_n")))).select(*docs.columns)
