@@ -8,7 +8,7 @@ import zlib
 import numpy as np
 import pytest
 
-from simreuse.llm import bpe, components, language, licenses, mixing, neardup, quality, queries, substring, suffix, vectors, wavelet
+from simreuse.llm import bpe, components, language, licenses, mixing, neardup, quality, queries, substring, suffix, suffixes, vectors, wavelet
 from simreuse.session import cut, work_folder
 
 WORDS = re.compile("[^\x20\x09-\x0d]+")
@@ -263,19 +263,57 @@ def test_substring(spark, docs, empty):
     assert substring.remove_repeats(empty).count() == 0
 
 
-def test_index_compacts(spark, docs):
+def marks_of(df):
+    return {r.mark: (r.lo, r.hi) for r in df.collect()}
+
+
+def test_index_merges_each_batch_and_compacts(spark, docs):
     from simreuse.llm.repeats import WORD_WINDOWS, place_rows
 
     places = place_rows(docs, WORD_WINDOWS)
     whole, parts = substring.FingerprintIndex(spark, 4), substring.FingerprintIndex(spark, 4, most_runs=2)
-    whole.add(places)
+    want = marks_of(whole.add(places))
+    hits, seen = [], {}
     for k in range(5):
-        parts.add(places.where(f"pmod(doc_id, 5) = {k}"))
-    assert len(parts.runs) <= 2
-    assert sorted(map(tuple, whole.repeated().collect())) == sorted(map(tuple, parts.repeated().collect()))
+        batch = places.where(f"pmod(doc_id, 5) = {k}")
+        hits.append(parts.add(batch))
+        mine = {}
+        for r in batch.collect():
+            mine.setdefault(r.mark, []).append(r.digest)
+        for m, digests in mine.items():
+            seen[m] = seen.get(m, []) + digests
+        # A batch's hits are its own marks that stand twice by now, with all digests so far.
+        assert marks_of(hits[-1]) == {m: (min(seen[m]), max(seen[m])) for m in mine if len(seen[m]) > 1}
+    assert len(parts.runs) <= 2 and parts.compactions == 2
+    assert {r.mark: r.mixed for r in substring.repeated_marks(hits).collect()} == {m: lo != hi for m, (lo, hi) in want.items()}
     whole.drop(), parts.drop()
 
 
+def test_query_compacts_its_index(docs, monkeypatch):
+    indexes = []
+
+    class Watched(substring.FingerprintIndex):
+        def __init__(self, *args, **kwargs):
+            super().__init__(*args, **kwargs)
+            indexes.append(self)
+
+    monkeypatch.setattr(substring, "FingerprintIndex", Watched)
+    substring.remove_repeats(docs).count()
+    assert [x.compactions for x in indexes] == [1]
+
+
+def test_false_claims_are_not_covered(spark):
+    """A claim whose words differ, or that leads beyond its text, covers nothing; a true one covers both sides."""
+    from simreuse.llm.repeats import packed
+
+    w = [f"w{i}" for i in range(60)]
+    docs = spark.createDataFrame([(1, " ".join(w)), (2, " ".join(["x", *w[:50]])), (3, " ".join(reversed(w)))], "doc_id long, text string")
+    claims = spark.createDataFrame([(2, (1 << 32) + 16, 1, 0), (3, 16, 1, 0), (3, 16, 1, 30)], "doc_id long, span long, other long, at long")
+    texts = packed(docs)
+    got = substring._verified(substring._stretches(claims, texts, 35), texts, 35).collect()
+    assert sorted(map(tuple, got)) == [(1, 16), (2, (1 << 32) + 16)]
+
+
 def test_suffix_array():
     rng = np.random.default_rng(3)
     for _ in range(400):
@@ -283,6 +321,18 @@ def test_suffix_array():
         assert suffix.suffix_array(s).tolist() == sorted(range(len(s)), key=lambda i: s[i:].tolist())
 
 
+@pytest.mark.parametrize("long", [20_000, 30])
+def test_suffix_arrays_in_step(long, monkeypatch):
+    monkeypatch.setattr(suffixes, "LONG", long)
+    rng = np.random.default_rng(5)
+    for _ in range(60):
+        strings = [np.append(rng.integers(0, int(rng.integers(1, 5)), int(rng.integers(0, 60))), 0) for _ in range(int(rng.integers(1, 20)))]
+        ends = np.cumsum([0, *map(len, strings)])
+        got = suffix.suffix_arrays(np.concatenate(strings), ends)
+        for s, a, b in zip(strings, ends, ends[1:]):
+            assert (got[a:b] - a).tolist() == sorted(range(len(s)), key=lambda i: s[i:].tolist())
+
+
 @pytest.mark.parametrize("most_cuts", [suffix.MOST_CUTS, 1])
 def test_suffix_dedup(docs, empty, most_cuts):
     got, seen = by_id(suffix.remove_repeats(docs, most_cuts=most_cuts)), set()
@@ -298,18 +348,39 @@ def test_suffix_dedup(docs, empty, most_cuts):
     assert suffix.remove_repeats(empty).count() == 0 and suffix.without_repeats(docs).columns == docs.columns
 
 
-def test_suffixes_decide_on_staggered_cuts():
+def test_suffix_arrays_decide(spark, monkeypatch):
+    """Where no content stands at three places, nothing goes but by the arrays; of more copies only those in between do not need them."""
+    rng = random.Random(9)
+    passage = prose(rng, 120)
+    rows = [(i, prose(rng, 30) + passage[20 * i : 20 * i + 300] + prose(rng, 30)) for i in range(2)]
+    copy = prose(rng, 90)
+    pairs = spark.createDataFrame([*rows, (2, copy), (3, copy)], "doc_id long, text string")
+    more = spark.createDataFrame([(i, copy) for i in range(5)], "doc_id long, text string")
+    gone = lambda df: {r.doc_id: r.n_removed for r in suffix.remove_repeats(df).collect()}
+    assert [gone(pairs)[i] > 0 for i in range(4)] == [False, True, False, True] and [n > 0 for _, n in sorted(gone(more).items())] == [False] + [True] * 4
+    monkeypatch.setattr(suffix, "_sorted_repeats", lambda cuts, width, shard: cuts.select("doc_id", "start").where("false").withColumnRenamed("start", "span"))
+    assert set(gone(pairs).values()) == {0}
+    assert [n > 0 for _, n in sorted(gone(more).items())] == [False, True, True, True, False]
+
+
+def late_set(cuts, shard, doc, start, whole=None):
+    d, at, n = suffix.late_windows(cuts, np.array(shard), np.array(doc), np.array(start), 100, whole)
+    return sorted((int(x), int(y) + k) for x, y, m in zip(d, at, n) for k in range(int(m)))
+
+
+def test_neighbours_decide_on_staggered_cuts():
     rng = random.Random(4)
     base = "".join(rng.choice("abc") for _ in range(600)).encode()
-    cuts = [base[a:b] for a, b in ((0, 300), (50, 420), (120, 600), (10, 205))]
-    d, at = suffix.later_windows(cuts, np.array([5, 2, 9, 7]), np.array([0, 3, 8, 1]), 100)
-    seen, want = {}, []
-    for k, doc, start in sorted(zip(range(4), (5, 2, 9, 7), (0, 3, 8, 1)), key=lambda x: x[1]):
+    cuts = [base[a:b] for a, b in ((0, 300), (50, 420), (120, 600), (10, 205), (50, 420), (50, 420), (0, 300))]
+    shard, docs, starts = (0, 0, 0, 0, 0, 0, 1), (5, 2, 9, 7, 1, 8, 4), (0, 3, 8, 1, 500, 40, 0)
+    seen, want = set(), []
+    for k, doc, start in sorted(zip(range(7), docs, starts), key=lambda x: x[1:]):
         for j in range(len(cuts[k]) - 99):
-            w = cuts[k][j : j + 100]
+            w = shard[k], cuts[k][j : j + 100]
             want += [(doc, start + j)] if w in seen else []
-            seen[w] = 1
-    assert sorted(zip(d.tolist(), at.tolist())) == sorted(want)
+            seen.add(w)
+    assert late_set(cuts, shard, docs, starts) == sorted(want)
+    assert late_set(cuts, shard, docs, starts, np.array([k % 2 == 0 for k in range(7)])) != []
 
 
 def test_vectors(spark):
