@@ -70,6 +70,7 @@ class ReuseConfig:
     weight_policy: str = "stale"  # versioned or refresh
     lookup: str = "auto"  # broadcast or shuffle
     broadcast_bytes: int = 256 << 20
+    chunks: int = 0  # of a lookup by exchange, each held by one task; 0: four for each shuffle partition
 
     def __post_init__(self):
         for value, allowed in ((self.scope, ("input", "batch", "across")), (self.representative, ("centroid", "first")), (self.clusterer, ("hash", "kmeans", "random")), (self.weight_policy, ("stale", "versioned", "refresh")), (self.lookup, ("auto", "broadcast", "shuffle"))):

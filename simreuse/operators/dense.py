@@ -7,7 +7,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from simreuse.operators.reuse import arrow_lists, matrix
+from simreuse.operators.reuse import arrow_lists, matrix, product
 from simreuse.session import ship
 
 
@@ -18,7 +18,7 @@ def _product(rows: DataFrame, column: str, w: np.ndarray, bias: np.ndarray | Non
     def run(batches):
         for b in batches:
             if b.num_rows:
-                y = matrix(b.column(3)) @ w
+                y = product(matrix(b.column(3)), w)
                 yield pa.RecordBatch.from_arrays([*b.columns[:3], arrow_lists(y if bias is None else y + bias)], ["batch_id", "input_id", "row_id", "out"])
 
     return rows.select("batch_id", "input_id", "row_id", column).mapInArrow(run, f"batch_id long, input_id long, row_id long, out array<{kind}>")
@@ -42,7 +42,7 @@ def weight_grad(rows: DataFrame) -> DataFrame:
         g = 0
         for b in batches:
             if b.num_rows:
-                g = g + matrix(b.column(0)).T @ matrix(b.column(1))
+                g = g + product(matrix(b.column(0)).T, matrix(b.column(1)))
         if not isinstance(g, int):
             at = np.indices(g.shape)
             yield pa.RecordBatch.from_arrays([pa.array(at[0].ravel()), pa.array(at[1].ravel()), pa.array(g.ravel())], ["k", "m", "g"])

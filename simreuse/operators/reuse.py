@@ -9,22 +9,36 @@ from __future__ import annotations
 
 import numpy as np
 import pyarrow as pa
+import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from simreuse.config import ReuseConfig
 from simreuse.functions.numbers import planes
-from simreuse.session import ship
+from simreuse.session import cut, ship
 
 KEY = ["scope_key", "block_id", "sig"]
 
 
 def matrix(column: pa.Array) -> np.ndarray:
-    """A list column of equal lengths as a matrix; a view where Arrow allows it."""
+    """A list column of equal lengths as a matrix; a view where Arrow allows it. Other columns raise."""
+    sizes = pc.list_value_length(column)
+    if len(column) and (column.null_count or column.flatten().null_count or pc.min(sizes).as_py() != pc.max(sizes).as_py()):
+        raise ValueError("rows need cells of one length, none of them null")
     flat = column.flatten().to_numpy(zero_copy_only=False)
     return flat.reshape(len(column), -1) if len(column) else flat.reshape(0, 0)
 
 
+def product(x: np.ndarray, w: np.ndarray) -> np.ndarray:
+    """x @ w; integers go through doubles, which are exact below 2^53 and have fast kernels, where the sums stay below."""
+    if x.dtype.kind != "i" or w.dtype.kind != "i" or not x.size or not w.size:
+        return x @ w
+    top = lambda a: float(np.abs(a).max())
+    if top(x) * top(w) * x.shape[1] >= 1 << 53:
+        return x @ w
+    return (x.astype(np.float64) @ w.astype(np.float64)).astype(np.int64)
+
+
 def arrow_lists(m: np.ndarray) -> pa.Array:
     return pa.ListArray.from_arrays(np.arange(0, m.size + 1, max(1, m.shape[1]), dtype=np.int32), pa.array(np.ascontiguousarray(m).ravel()))
 
@@ -32,7 +46,7 @@ def arrow_lists(m: np.ndarray) -> pa.Array:
 def signatures_of(x: np.ndarray, cfg: ReuseConfig, family: np.ndarray) -> np.ndarray:
     """(rows, blocks) ids: bit h is set where the dot product with plane h is above zero."""
     bits = (1 << np.arange(cfg.n_planes, dtype=np.int64))[:, None]
-    return np.stack([((family[:, : b - a] @ x[:, a:b].T > 0) * bits).sum(0) for a, b in cfg.blocks(x.shape[1])], 1)
+    return np.stack([((product(family[:, : b - a], x[:, a:b].T) > 0) * bits).sum(0) for a, b in cfg.blocks(x.shape[1])], 1)
 
 
 def sign(rows: DataFrame, cfg: ReuseConfig, row_len: int, family: np.ndarray | None = None) -> DataFrame:
@@ -88,12 +102,32 @@ def group_sums(signed: DataFrame, cfg: ReuseConfig, row_len: int, column: str =
     return sums.select(*KEY, "n", total.alias("total"))
 
 
+def _first_members(signed: DataFrame, cfg: ReuseConfig, row_len: int) -> DataFrame:
+    """The member of least (batch_id, input_id, row_id) of every group; each task gives its own first ones."""
+    kind, blocks = dict(signed.dtypes)["cells"], cfg.blocks(row_len)
+    names = [*KEY, "n", "at_batch", "at_input", "at_row", "rep"]
+
+    def run(batches):
+        for b in batches:
+            if not b.num_rows:
+                continue
+            x, s = matrix(b.column(0)), matrix(b.column(1))
+            scope, batch, one, row = (b.column(i).to_numpy(zero_copy_only=False) for i in (2, 3, 4, 5))
+            for block, (lo, hi) in enumerate(blocks):
+                order = np.lexsort((row, one, batch, s[:, block], scope))
+                k, g = scope[order], s[order, block]
+                new = np.flatnonzero(np.concatenate([[True], (k[1:] != k[:-1]) | (g[1:] != g[:-1])]))
+                first = order[new]
+                yield pa.RecordBatch.from_arrays([pa.array(scope[first]), pa.array(np.full(len(first), block, np.int32)), pa.array(s[first, block]), pa.array(np.diff(np.append(new, len(order)))), pa.array(batch[first]), pa.array(one[first]), pa.array(row[first]), arrow_lists(x[first, lo:hi])], names)
+
+    parts = signed.select("cells", "sigs", "scope_key", "batch_id", "input_id", "row_id").mapInArrow(run, f"scope_key long, block_id int, sig long, n long, at_batch long, at_input long, at_row long, rep {kind}")
+    return parts.groupBy(*KEY).agg(F.sum("n").alias("n"), F.min_by("rep", F.struct("at_batch", "at_input", "at_row")).alias("rep"))
+
+
 def centroids(signed: DataFrame, cfg: ReuseConfig, row_len: int) -> DataFrame:
     """scope_key, block_id, sig, n, rep: the mean of the members, rounded down for integer cells, or the first member."""
     if cfg.representative == "first":
-        parts = F.array(*[F.slice("cells", a + 1, b - a) for a, b in cfg.blocks(row_len)])
-        each = signed.select("scope_key", F.struct("batch_id", "input_id", "row_id").alias("at"), F.posexplode(F.arrays_zip(F.col("sigs").alias("sig"), parts.alias("vec"))).alias("block_id", "x"))
-        return each.groupBy("scope_key", "block_id", F.col("x.sig").alias("sig")).agg(F.count("*").alias("n"), F.min_by("x.vec", "at").alias("rep"))
+        return _first_members(signed, cfg, row_len)
     sums = group_sums(signed, cfg, row_len)
     integer = "bigint" in dict(signed.dtypes)["cells"]
     return sums.select(*KEY, "n", F.transform("total", lambda x: F.floor(x / F.col("n")).cast("long") if integer else x / F.col("n")).alias("rep"))
@@ -112,59 +146,84 @@ def multiply(groups: DataFrame, w: np.ndarray, cfg: ReuseConfig, column: str = "
                 part = b.take(pa.array(at))
                 x = matrix(part.column(3))
                 lo, hi = cuts[k]
-                out = x @ w[lo:hi].T if transposed else x @ w[lo:hi]
+                out = product(x, w[lo:hi].T) if transposed else product(x, w[lo:hi])
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1), part.column(2), arrow_lists(out)], [*KEY, "out"])
 
     return groups.select(*KEY, column).mapInArrow(run, f"scope_key long, block_id int, sig long, out array<{kind}>")
 
 
+class _Results:
+    """Results by (scope, block, id): a sorted table that rows look up."""
+
+    def __init__(self, keys: np.ndarray, flat: np.ndarray, sizes: np.ndarray):
+        order = np.lexsort(keys[::-1])
+        full = np.zeros((len(sizes), max(sizes, default=0)), flat.dtype)
+        full[np.arange(full.shape[1])[None] < sizes[:, None]] = flat
+        (scopes, blocks, self.sig), self.out, self.sizes = keys[:, order], full[order], sizes[order]
+        self.place: dict = {}
+        for i, k in enumerate(zip(scopes.tolist(), blocks.tolist())):
+            self.place.setdefault(k, [i, i])[1] = i + 1
+
+    @classmethod
+    def of(cls, table: pa.Table) -> _Results:
+        """From the columns scope_key, block_id, sig and out."""
+        if not table.num_rows:
+            return cls(np.zeros((3, 0), np.int64), np.zeros(0), np.zeros(0, int))
+        out = table.column("out").combine_chunks()
+        keys = np.stack([table.column(k).to_numpy() for k in KEY]).astype(np.int64)
+        return cls(keys, out.flatten().to_numpy(zero_copy_only=False), out.value_lengths().to_numpy(zero_copy_only=False))
+
+    def rows(self, scope: np.ndarray, sigs: np.ndarray, stacked: bool, bias) -> np.ndarray:
+        outs = []
+        for block in range(sigs.shape[1]):
+            at = np.empty(len(sigs), np.int64)
+            for key in np.unique(scope):
+                lo, hi = self.place[int(key), block]
+                mine = scope == key
+                at[mine] = lo + np.searchsorted(self.sig[lo:hi], sigs[mine, block])
+            outs.append(self.out[at][:, : self.sizes[at[0]]])
+        out = np.concatenate(outs, 1) if stacked else sum(outs[1:], outs[0])
+        return out + bias if bias is not None else out
+
+
 def scatter(signed: DataFrame, outputs: DataFrame, cfg: ReuseConfig, row_len: int, width: int, stacked: bool = False, bias: np.ndarray | None = None) -> DataFrame:
-    """batch_id, input_id, row_id, out: the results of a row's groups, added up or put side by side (``stacked``)."""
-    n_blocks = len(cfg.blocks(row_len))
+    """batch_id, input_id, row_id, out: the results of a row's groups, added up or put side by side (``stacked``).
+
+    With ``auto`` the results are written once and counted, and then broadcast if they fit. Else rows are dealt by
+    their own key into chunks; the ids of each chunk, every one once, are joined to the results and come back to the
+    chunk. An id that a third of all rows have is thus one row a chunk in that join, and no row is multiplied.
+    """
     how = cfg.lookup
     if how == "auto":
+        outputs = cut(outputs, "results")
         how = "broadcast" if outputs.count() * (8 * width + 32) <= cfg.broadcast_bytes else "shuffle"
     kind = dict(outputs.dtypes)["out"]
+    schema, key = f"batch_id long, input_id long, row_id long, out {kind}", ["batch_id", "input_id", "row_id"]
     if how == "broadcast":
-        table = outputs.toArrow().combine_chunks()
-        sizes = table.column("out").combine_chunks().value_lengths().to_numpy(zero_copy_only=False) if table.num_rows else np.zeros(0, int)
-        keys = np.stack([table.column(i).to_numpy() for i in range(3)]).astype(np.int64) if table.num_rows else np.zeros((3, 0), np.int64)
-        order = np.lexsort(keys[::-1])
-        flat = table.column("out").combine_chunks().flatten().to_numpy(zero_copy_only=False) if table.num_rows else np.zeros(0)
-        full = np.zeros((len(sizes), max(sizes, default=0)), flat.dtype)
-        full[np.arange(full.shape[1])[None] < sizes[:, None]] = flat
-        sent = signed.sparkSession.sparkContext.broadcast((keys[:, order], full[order], sizes[order]))
+        sent = signed.sparkSession.sparkContext.broadcast(outputs.toArrow().combine_chunks())
 
         def run(batches):
-            (scopes, ids_of_block, sig), results, lengths = sent.value
-            place = {}
-            for i, k in enumerate(zip(scopes.tolist(), ids_of_block.tolist())):
-                place.setdefault(k, [i, i])[1] = i + 1
+            results = _Results.of(sent.value)
             for b in batches:
-                if not b.num_rows:
-                    continue
-                s, scope = matrix(b.column(4)), b.column(3).to_numpy(zero_copy_only=False)
-                outs = []
-                for block in range(n_blocks):
-                    at = np.empty(b.num_rows, np.int64)
-                    for key in np.unique(scope):
-                        lo, hi = place[int(key), block]
-                        mine = scope == key
-                        at[mine] = lo + np.searchsorted(sig[lo:hi], s[mine, block])
-                    outs.append(results[at][:, : lengths[at[0]]])
-                out = np.concatenate(outs, 1) if stacked else sum(outs[1:], outs[0])
-                out = out + bias if bias is not None else out
-                yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), arrow_lists(out)], ["batch_id", "input_id", "row_id", "out"])
-
-        return signed.select("batch_id", "input_id", "row_id", "scope_key", "sigs").mapInArrow(run, f"batch_id long, input_id long, row_id long, out {kind}")
-    each = signed.select("batch_id", "input_id", "row_id", "scope_key", F.posexplode("sigs").alias("block_id", "sig"))
-    met = each.join(outputs, KEY).groupBy("batch_id", "input_id", "row_id")
-    if stacked:
-        out = F.flatten(F.transform(F.array_sort(F.collect_list(F.struct("block_id", "out"))), lambda x: x["out"]))
-        return met.agg(out.alias("out"))
-    b = bias if bias is not None else np.zeros(width, int)
-    sums = met.agg(*[F.sum(F.col("out")[i]).alias(f"o{i}") for i in range(width)])
-    return sums.select("batch_id", "input_id", "row_id", F.array(*[F.col(f"o{i}") + F.lit(b[i].item()) for i in range(width)]).alias("out"))
+                if b.num_rows:
+                    out = results.rows(b.column(3).to_numpy(zero_copy_only=False), matrix(b.column(4)), stacked, bias)
+                    yield pa.RecordBatch.from_arrays([b.column(0), b.column(1), b.column(2), arrow_lists(out)], [*key, "out"])
+
+        return signed.select(*key, "scope_key", "sigs").mapInArrow(run, schema)
+    chunks = cfg.chunks or 4 * int(signed.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    rows = signed.select(F.pmod(F.xxhash64(*key), F.lit(chunks)).alias("chunk"), *key, "scope_key", "sigs")
+    wanted = rows.select("chunk", "scope_key", F.posexplode("sigs").alias("block_id", "sig")).distinct()
+    found = wanted.join(outputs, KEY).select(F.col("chunk").alias("_chunk"), *[F.col(k).alias(f"_{k}") for k in KEY], F.col("out").alias("_out"))
+
+    def one(left: pa.Table, right: pa.Table) -> pa.Table:
+        left, right = left.combine_chunks(), right.rename_columns(["chunk", *KEY, "out"])
+        if not left.num_rows:
+            return pa.table([pa.array([], pa.int64())] * 3 + [right.column("out").combine_chunks().slice(0, 0)], [*key, "out"])
+        sigs = left.column("sigs").combine_chunks()
+        out = _Results.of(right).rows(left.column("scope_key").to_numpy(), matrix(sigs), stacked, bias)
+        return pa.table([*[left.column(k) for k in key], arrow_lists(out)], [*key, "out"])
+
+    return rows.groupBy("chunk").cogroup(found.groupBy("_chunk")).applyInArrow(one, schema)
 
 
 def forward(rows: DataFrame, w: np.ndarray, cfg: ReuseConfig, bias: np.ndarray | None = None) -> tuple[DataFrame, DataFrame, DataFrame]:
@@ -195,7 +254,7 @@ def weight_grad(groups: DataFrame, grouped: DataFrame, cfg: ReuseConfig, row_len
             block = b.column(0).to_numpy(zero_copy_only=False)
             for k in np.unique(block):
                 part = b.take(pa.array(np.flatnonzero(block == k)))
-                g = matrix(part.column(1)).T @ matrix(part.column(2))
+                g = product(matrix(part.column(1)).T, matrix(part.column(2)))
                 sums[k] = sums[k] + g if k in sums else g
         for k, g in sums.items():
             at = np.indices(g.shape)
@@ -205,6 +264,18 @@ def weight_grad(groups: DataFrame, grouped: DataFrame, cfg: ReuseConfig, row_len
     return both.mapInArrow(run, f"k long, m long, g {kind}").groupBy("k", "m").agg(F.sum("g").alias("g"))
 
 
+def rehashed_weight_grad(signed: DataFrame, cfg: ReuseConfig, row_len: int, filters: int) -> DataFrame:
+    """k, m, g with groups of the deltas found by hashing them anew: what reusing the forward ids saves and is compared with.
+
+    Rows are grouped by the signs of their delta; a group's mean row meets its summed deltas.
+    """
+    rows = signed.select("batch_id", "input_id", "row_id", F.col("delta").alias("cells"), F.col("cells").alias("x"), "delta")
+    once = sign(rows, cfg.with_(sub_len=filters), filters)
+    n_blocks = len(cfg.blocks(row_len))
+    again = once.select("batch_id", "input_id", "row_id", F.col("x").alias("cells"), "delta", "scope_key", F.array_repeat(F.col("sigs")[0], n_blocks).alias("sigs"))
+    return weight_grad(centroids(again, cfg, row_len), group_deltas(again, cfg, row_len, filters), cfg, row_len)
+
+
 def input_delta(signed: DataFrame, grouped: DataFrame, w: np.ndarray, cfg: ReuseConfig) -> DataFrame:
     """batch_id, input_id, row_id, out: each group's mean delta times its block of the weights, shared by its members."""
     integer = "bigint" in dict(grouped.dtypes)["total"]

@@ -35,6 +35,17 @@ def patches(inputs: str, s: ConvSpec) -> str:
 cells AS (SELECT input_id, batch_id, row_id, k, v FROM inputs JOIN places USING (i))"""
 
 
+def text_groups(cfg: ReuseConfig, key: str = "doc_id", table: str = "documents", column: str = "text") -> str:
+    """CTEs up to ``g``: key, s, n (how often a key's text has a patch of five characters) and ``sigs``: s, block_id, sig."""
+    plane = bell_sql(f"'{cfg.seed}:' || h || ':' || i")
+    return f"""WITH texts AS (SELECT {key} AS key, CASE WHEN length({column}) > 0 THEN regexp_extract_all({column}, '(?s).{{1,64}}') ELSE [''] END AS x FROM {table}),
+pieces AS (SELECT key, unnest(x) AS piece FROM texts),
+g AS MATERIALIZED (SELECT key, substr(piece, p + 1, 5) AS s, count(*) AS n FROM pieces, range(0, 60) r(p) GROUP BY ALL),
+v AS MATERIALIZED (SELECT s, list_transform(range(0, 40), lambda x: CASE WHEN x % 5 < length(s) THEN ((unicode(substr(s, (x % 5 + 1)::INT, 1)) % 128) * (2 * (x // 5) + 3)) % 17 - 8 ELSE 0 END)::DOUBLE[] AS c FROM (SELECT DISTINCT s FROM g)),
+planes AS (SELECT h, list(g ORDER BY i)::DOUBLE[] AS g FROM (SELECT h, i, {plane} AS g FROM range(0, {cfg.n_planes}) a(h), range(0, {cfg.sub_len}) b(i)) GROUP BY h),
+sigs AS MATERIALIZED (SELECT s, b AS block_id, sum(CASE WHEN list_dot_product(c[b * {cfg.sub_len} + 1 : (b + 1) * {cfg.sub_len}], g) > 0 THEN 1::BIGINT << h ELSE 0 END)::BIGINT AS sig FROM v, range(0, {40 // cfg.sub_len}) t(b), planes GROUP BY ALL)"""
+
+
 def signed(cells: str, cfg: ReuseConfig) -> str:
     """CTEs up to ``sigs``: input_id, batch_id, row_id, block_id, sig, scope_key."""
     scope = {"input": "input_id", "batch": "batch_id", "across": "0"}[cfg.scope]

@@ -6,12 +6,13 @@ from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 
+from simreuse.config import ReuseConfig
 from simreuse.functions import udfs
 from simreuse.functions.numbers import weights
 from simreuse.operators import cluster_reuse, measures
 from simreuse.plans import oracles as sql
 from simreuse.plans import training, workloads
-from simreuse.plans.workloads import CELLS, FILTERS, ROW, source
+from simreuse.plans.workloads import CELLS, EVENT_FILTERS, ROW, source
 from simreuse.sources import inputs
 from simreuse.sources.inputs import table
 from simreuse.streaming import store
@@ -95,14 +96,34 @@ def asof(s, d):
     return both.withColumn("version", last).where("side = 1").select(F.col("at").alias("batch_id"), "version")
 
 
-@query("rel_cube_rc", "SELECT lang, source, count(*) AS n, sum(n_chars)::BIGINT AS chars FROM documents GROUP BY CUBE (lang, source)")
+_LANG = sql.text_groups(ReuseConfig(20, 8), "lang")
+
+
+def _lang_ids(s, d):
+    """lang, block_id, n_planes, id, n: groups of the text patches of each language by number of planes."""
+    masks = F.array(*[F.struct(F.lit(h).cast("long").alias("h"), F.lit((1 << h) - 1).cast("long").alias("mask")) for h in (4, 8)])
+    each = workloads.text_ids(workloads.texts_of(s, d, key="lang"), [20], 8).select("key", "block_id", "sig", "n", F.explode(masks).alias("x"))
+    return each.groupBy(F.col("key").alias("lang"), "block_id", F.col("x.h").alias("n_planes"), F.col("sig").bitwiseAND(F.col("x.mask")).alias("id")).agg(F.sum("n").alias("n"))
+
+
+_IDS = f"{_LANG}, ids AS (SELECT key AS lang, block_id, h::BIGINT AS n_planes, sig & mask AS id, sum(n)::BIGINT AS n FROM g JOIN sigs USING (s), (VALUES (4, 15::BIGINT), (8, 255::BIGINT)) m(h, mask) GROUP BY ALL)"
+
+
+@query("rel_cube_rc", f"{_IDS} SELECT lang, block_id, n_planes, sum(n)::BIGINT AS n_vectors, count(*) AS n_groups, count(*) / sum(n) AS r_c FROM ids GROUP BY CUBE (lang, block_id, n_planes)")
 def cube(s, d):
-    return table(s, d, "documents", ["lang", "source", "n_chars"]).cube("lang", "source").agg(F.count("*").alias("n"), F.sum("n_chars").alias("chars"))
+    out = _lang_ids(s, d).cube("lang", "block_id", "n_planes").agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_groups"))
+    return out.withColumn("r_c", F.col("n_groups") / F.col("n_vectors"))
 
 
-@query("rel_rollup_rc", "SELECT lang, source, count(*) AS n FROM documents GROUP BY ROLLUP (lang, source)")
+@query("rel_rollup_rc", f"{_IDS} SELECT n_planes, lang, sum(n)::BIGINT AS n_vectors, count(*) AS n_groups FROM ids GROUP BY ROLLUP (n_planes, lang)")
 def rollup(s, d):
-    return table(s, d, "documents", ["lang", "source"]).rollup("lang", "source").agg(F.count("*").alias("n"))
+    return _lang_ids(s, d).rollup("n_planes", "lang").agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_groups"))
+
+
+@query("rel_pivot_rc", f"{_IDS} SELECT lang, count(*) FILTER (n_planes = 4) AS h4, count(*) FILTER (n_planes = 8) AS h8 FROM ids GROUP BY 1")
+def pivot(s, d):
+    out = _lang_ids(s, d).groupBy("lang").pivot("n_planes", [4, 8]).count()
+    return out.select("lang", F.col("4").alias("h4"), F.col("8").alias("h8"))
 
 
 @query("rel_grouping_sets", "SELECT lang, source, count(*) AS n FROM documents GROUP BY GROUPING SETS ((lang), (source), ())")
@@ -110,11 +131,6 @@ def grouping_sets(s, d):
     return table(s, d, "documents", ["lang", "source"]).groupingSets([["lang"], ["source"], []], "lang", "source").agg(F.count("*").alias("n")).select("lang", "source", "n")
 
 
-@query("rel_pivot_rc", "SELECT source, count(*) FILTER (lang = 'de') AS de, count(*) FILTER (lang = 'en') AS en FROM documents GROUP BY 1")
-def pivot(s, d):
-    return table(s, d, "documents", ["lang", "source"]).groupBy("source").pivot("lang", ["de", "en"]).count().na.fill(0)
-
-
 @query("rel_distinct_aggs", "SELECT event_type, count(DISTINCT user_id) AS users, count(*) AS n, min(value) AS low, max(value) AS high FROM events GROUP BY 1")
 def distinct_aggs(s, d):
     return table(s, d, "events", ["event_type", "user_id", "value"]).groupBy("event_type").agg(F.countDistinct("user_id").alias("users"), F.count("*").alias("n"), F.min("value").alias("low"), F.max("value").alias("high"))
@@ -203,25 +219,54 @@ def st_dedup(s, d):
     return store.run_to_table(store.deduplicated(_stream(s, d)).select("event_id"), _named("dedup"))
 
 
-@query("st_session")
+@query("st_session", "WITH e AS (SELECT user_id, ts, CASE WHEN ts < lag(ts) OVER (PARTITION BY user_id ORDER BY ts) + INTERVAL 1 HOUR THEN 0 ELSE 1 END AS new FROM events), i AS (SELECT user_id, ts, sum(new) OVER (PARTITION BY user_id ORDER BY ts ROWS UNBOUNDED PRECEDING) AS k FROM e) SELECT user_id, min(ts) AS start, count(*) AS n FROM i GROUP BY user_id, k")
 def st_session(s, d):
     return store.run_to_table(store.sessions(_stream(s, d)), _named("sessions"), "complete")
 
 
-@query("st_id_store", f"{_EV}, {sql.weights(8, FILTERS)}, files AS (SELECT input_id, sig, (SELECT count(*) FROM range(1, 5) r(i), (SELECT (max(event_id) + 5) // 5 AS size FROM events) t WHERE input_id >= i * size) AS part FROM sigs), leaders AS (SELECT sig, min((part, input_id)) AS at FROM files GROUP BY 1) SELECT f.input_id, w.m, sum(c.v * w.g)::BIGINT AS y FROM files f JOIN leaders l ON l.sig = f.sig JOIN cells c ON c.input_id = l.at[2] JOIN w ON w.k = c.k GROUP BY ALL")
-def st_id_store(s, d):
-    """Windows of events as a stream of five files in time order, folded into the id store one micro-batch at a time."""
-    rows, n = source("events", s, d)
-    top = int(table(s, d, "events", ["event_id"]).agg(F.max("event_id")).first()[0])
-    size = -(-(top + 1) // 5)
+@query("st_watermark_late", "WITH t AS (SELECT (max(event_id) + 5) // 5 AS size FROM events), e AS (SELECT ts, event_id // size AS part FROM events, t), m AS (SELECT max(ts) - INTERVAL 2 DAY AS mark FROM e WHERE part >= 1) SELECT date_trunc('day', ts) AS start, count(*) AS n FROM e, m WHERE part >= 1 GROUP BY 1, mark HAVING date_trunc('day', ts) + INTERVAL 1 DAY <= mark")
+def st_watermark_late(s, d):
+    """The first fifth of the events comes last, when the watermark has passed its windows: those rows are dropped."""
+    path = store.event_files(table(s, d, "events"), 5, [1, 2, 3, 4, 0])
+    return store.run_to_table(store.late_rows_dropped(store.read_events(s, path)), _named("late"))
+
+
+_PARTS = f"{_EV}, {sql.weights(8, EVENT_FILTERS)}, files AS (SELECT input_id, sig, (SELECT count(*) FROM range(1, 5) r(i), (SELECT (max(event_id) + 5) // 5 AS size FROM events) t WHERE input_id >= i * size) AS part FROM sigs), leaders AS (SELECT sig, min((part, input_id)) AS at FROM files GROUP BY 1) SELECT f.input_id, w.m, sum(c.v * w.g)::BIGINT AS y FROM files f JOIN leaders l ON l.sig = f.sig JOIN cells c ON c.input_id = l.at[2] JOIN w ON w.k = c.k GROUP BY ALL"
+
+
+def window_files(s: SparkSession, rows: DataFrame, top: int, n: int = 5) -> str:
+    """Windows of events as ``n`` files in time order."""
     from simreuse.session import work_folder
 
-    path = work_folder(s, "windows")
-    for i in range(5):
+    path, size = work_folder(s, "windows"), -(-(top + 1) // n)
+    for i in range(n):
         rows.where((F.col("input_id") >= i * size) & (F.col("input_id") < (i + 1) * size)).coalesce(1).write.parquet(f"{path}/part={i}")
-    stream = s.readStream.schema("input_id long, batch_id long, row_id long, cells array<bigint>").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
-    out, _ = store.reuse_stream(stream, lambda b, k: b.withColumn("batch_id", F.lit(k).cast("long")), weights(n, FILTERS), workloads.EVENT_CFG)
-    return s.read.parquet(out).select("input_id", F.posexplode("out").alias("m", "y")).withColumn("m", F.col("m").cast("long"))
+    return path
+
+
+def window_stream(s: SparkSession, path: str) -> DataFrame:
+    return s.readStream.schema("input_id long, batch_id long, row_id long, cells array<bigint>").option("maxFilesPerTrigger", 1).option("recursiveFileLookup", "true").parquet(path)
+
+
+def _windows(s, d) -> tuple[DataFrame, int]:
+    rows, n = source("events", s, d)
+    return window_stream(s, window_files(s, rows, int(table(s, d, "events", ["event_id"]).agg(F.max("event_id")).first()[0]))), n
+
+
+@query("st_id_store", _PARTS)
+def st_id_store(s, d):
+    """Windows of events as a stream of five files in time order, folded into the id store one micro-batch at a time."""
+    stream, n = _windows(s, d)
+    folder = store.reuse_stream(stream, lambda b, k: b.withColumn("batch_id", F.lit(k).cast("long")), weights(n, EVENT_FILTERS), workloads.EVENT_CFG)
+    return s.read.parquet(f"{folder}/outputs").select("input_id", F.posexplode("out").alias("m", "y")).withColumn("m", F.col("m").cast("long"))
+
+
+@query("cr_stream_outputs", _PARTS)
+def cr_stream_outputs(s, d):
+    """The same by a stateful operator: every id is a key whose result the stream's state keeps."""
+    stream, n = _windows(s, d)
+    out = store.run_to_table(store.stateful_reuse(stream, weights(n, EVENT_FILTERS), workloads.EVENT_CFG), _named("ids"))
+    return out.select("input_id", F.posexplode("part").alias("m", "y")).withColumn("m", F.col("m").cast("long"))
 
 
 # Functions for SQL users.
@@ -231,6 +276,14 @@ def udf_signature(s, d):
     return inputs.embeddings(s, d).selectExpr("input_id", "signature(cells) AS sig")
 
 
+@query("sql_signature_function", f"{sql.signed(CELLS['embeddings'], ROW)} SELECT sig, count(*) AS n FROM sigs GROUP BY 1")
+def sql_signature(s, d):
+    """Grouping by id in SQL alone."""
+    udfs.register(s)
+    inputs.embeddings(s, d).createOrReplaceTempView("simreuse_cells")
+    return s.sql("SELECT signature(cells) AS sig, count(*) AS n FROM simreuse_cells GROUP BY signature(cells)")
+
+
 @query("udaf_vec_mean", "SELECT label, i, round(avg(x::DOUBLE), 6) AS v FROM (SELECT label, unnest(range(0, len(embedding))) AS i, unnest(embedding) AS x FROM embeddings) GROUP BY ALL")
 def udaf_vec_mean(s, d):
     udfs.register(s)
@@ -259,20 +312,72 @@ query("cr_accuracy_effect")(training.cross_batch_effect)
 query("strategy_compare")(lambda s, d: training.strategy_compare(s, d))
 
 
-@query("iterations_to_target")
-def iterations(s, d):
-    """Steps, operations and time to the accuracy that exact training reaches at its end, less 0.02."""
-    from simreuse.session import cut
+query("iterations_to_target")(training.savings_to_target)
+query("observation_checks")(training.observation_checks)
+query("random_grouping_control")(training.random_control)
+
+# Measures over predictions: a document's language guessed from a few of its letters.
+_GUESS = "CASE WHEN {0} > 0 THEN 'de' WHEN {1} > 0 THEN 'fr' ELSE 'en' END"
+
+
+def _guesses(s, d):
+    has = lambda letters: F.char_length("text") - F.char_length(F.translate("text", letters, ""))
+    guess = lambda a, b: F.when(has(a) > 0, "de").when(has(b) > 0, "fr").otherwise("en")
+    docs = table(s, d, "documents", ["doc_id", "text", "lang"]).where("text is not null and lang is not null")
+    one, two = ((docs.select("doc_id", F.col("lang").alias("label"), guess(a, b).alias("pred"))) for a, b in (("\u00e4\u00f6\u00fc\u00df", "\u00e9\u00e8\u00e0"), ("\u00e4", "\u00e9")))
+    return one, two
+
+
+def _guess_sql(a: str, b: str) -> str:
+    has = lambda letters: f"length(text) - length(regexp_replace(text, '[{letters}]', '', 'g'))"
+    return f"SELECT doc_id, lang AS label, {_GUESS.format(has(a), has(b))} AS pred FROM documents WHERE text IS NOT NULL AND lang IS NOT NULL"
+
+
+_ONE, _TWO = _guess_sql("\u00e4\u00f6\u00fc\u00df", "\u00e9\u00e8\u00e0"), _guess_sql("\u00e4", "\u00e9")
+
+
+@query("accuracy_of_predictions", f"SELECT round(avg(CASE WHEN pred = label THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS accuracy FROM ({_ONE})")
+def accuracy(s, d):
+    return measures.accuracy(_guesses(s, d)[0]).select(F.round("accuracy", 9).alias("accuracy"))
+
+
+@query("accuracy_loss_of_predictions", f"SELECT round(avg(CASE WHEN a.pred = a.label THEN 1.0 ELSE 0.0 END) - avg(CASE WHEN b.pred = b.label THEN 1.0 ELSE 0.0 END), 9)::DOUBLE AS accuracy_loss FROM ({_ONE}) a JOIN ({_TWO}) b USING (doc_id)")
+def accuracy_loss(s, d):
+    return measures.accuracy_loss(*_guesses(s, d), "doc_id").select(F.round("accuracy_loss", 9).alias("accuracy_loss"))
+
+
+@query("rel_anti_new", f"{_EV} SELECT batch_id, count(DISTINCT sig) AS n_new FROM sigs s WHERE NOT EXISTS (SELECT 1 FROM sigs e WHERE e.sig = s.sig AND e.batch_id < 10) GROUP BY 1")
+def anti_new(s, d):
+    ids = _ids(s, d)
+    return ids.join(ids.where("batch_id < 10").select(F.col("sig").alias("known")), F.col("sig") == F.col("known"), "left_anti").groupBy("batch_id").agg(F.countDistinct("sig").alias("n_new"))
+
+
+# Other formats: written to the shared folder and read back.
+def _through(s, d, kind):
+    from simreuse.session import work_folder
+
+    path, docs = work_folder(s, kind), table(s, d, "orders", ["o_orderkey", "o_orderstatus", "o_totalprice"])
+    if kind == "text":
+        docs.select(F.concat_ws("|", "o_orderkey", "o_orderstatus").alias("value")).write.text(path)
+        parts = F.split("value", "\\|")
+        return s.read.text(path).select(parts[0].cast("long").alias("o_orderkey"), parts[1].alias("o_orderstatus"))
+    if kind == "partitioned":
+        docs.write.partitionBy("o_orderstatus").parquet(path)
+        return s.read.parquet(path).where("o_orderstatus = 'F'").select("o_orderkey", "o_orderstatus")
+    docs.write.format(kind).option("header", "true").save(path)
+    return s.read.schema(docs.schema).format(kind).option("header", "true").load(path).select("o_orderkey", "o_orderstatus", "o_totalprice")
+
+
+for _kind in ("csv", "json", "orc"):
+    query(f"io_{_kind}", "SELECT o_orderkey, o_orderstatus, o_totalprice FROM orders")(lambda s, d, kind=_kind: _through(s, d, kind))
+query("io_text", "SELECT o_orderkey, o_orderstatus FROM orders")(lambda s, d: _through(s, d, "text"))
+query("io_partitioned", "SELECT o_orderkey, o_orderstatus FROM orders WHERE o_orderstatus = 'F'")(lambda s, d: _through(s, d, "partitioned"))
 
-    log = cut(training.strategy_compare(s, d, seeds=(1,)), "log")
-    target = log.where("strategy = 'dense' AND NOT isnan(acc)").agg(F.max("acc")).first()[0] - 0.02
-    return measures.savings(log.withColumn("acc", F.when(F.isnan("acc"), None).otherwise(F.col("acc"))), target)
 
+@query("io_bucketed", "SELECT o_custkey, count(*) AS n, sum(c_nationkey)::BIGINT AS nations FROM orders JOIN customer ON o_custkey = c_custkey GROUP BY 1")
+def io_bucketed(s, d):
+    """A join with a table bucketed by its key."""
+    from simreuse.session import bucketed
 
-@query("observation_checks")
-def observations(s, d):
-    """Mean accuracy loss and remaining ratio by setting, over seeds, and the effect of groups that stay."""
-    grid = training.accuracy_grid(s, d, (40, 10), (8, 14)).groupBy("sub_len", "n_planes").agg(F.avg("accuracy_loss").alias("value"), F.avg("r_c").alias("r_c"))
-    n = F.col("n_inputs")
-    cr = training.cross_batch_effect(s, d).groupBy("across").agg((F.sum(F.col("accuracy") * n) / F.sum(n)).alias("value"), (F.sum((1 - F.col("reuse_rate")) * F.col("r_c") * n) / F.sum(n)).alias("r_c"))
-    return grid.select(F.concat_ws("/", F.lit("loss"), "sub_len", "n_planes").alias("name"), "value", "r_c").unionByName(cr.select(F.concat_ws("/", F.lit("accuracy"), F.col("across").cast("string")).alias("name"), "value", "r_c"))
+    who = bucketed(table(s, d, "customer", ["c_custkey", "c_nationkey"]), "c_custkey", "customers")
+    return table(s, d, "orders", ["o_custkey"]).join(who, F.col("o_custkey") == F.col("c_custkey")).groupBy("o_custkey").agg(F.count("*").alias("n"), F.sum("c_nationkey").alias("nations"))

@@ -5,25 +5,27 @@ from __future__ import annotations
 from functools import partial
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from simreuse.config import ConvSpec, ReuseConfig
+from simreuse.config import ConvSpec, ReuseConfig, default_config
 from simreuse.functions import cost
-from simreuse.functions.numbers import CENTRE, weights
+from simreuse.functions.numbers import CENTRE, planes, weights
 from simreuse.operators import cluster_reuse, dense, measures, reuse, unfold
 from simreuse.plans import oracles as sql
-from simreuse.plans import policy
+from simreuse.plans import layers, planner, policy
+from simreuse.session import ship
 from simreuse.sources import inputs
 
-FILTERS = 4
+FILTERS, EVENT_FILTERS, LAYER_FILTERS = 64, 16, 256
 ROW = ReuseConfig(64, 8)
 BLOCKS = ReuseConfig(16, 6)
 EVENT_CFG = ReuseConfig(8, 8, scope="across", representative="first")
 GRIDS = {
     "embeddings": ([64, 16], [4, 8]),
     "image": ([9, 3], [6, 10]),
-    "text": ([40, 20], [6, 10]),
+    "text": ([40, 10, 5], [6, 10, 15]),
     "events": ([8, 4], [6, 8]),
     "lineitem": ([4, 2], [4, 8]),
 }
@@ -36,8 +38,8 @@ def bell_column(key):
 
 def with_deltas(rows: DataFrame, filters: int = FILTERS) -> DataFrame:
     """Integer output deltas of a row, from its key."""
-    each = [F.shiftright(bell_column(F.concat_ws(":", F.lit("d"), "input_id", "row_id", F.lit(str(m)))), 8) for m in range(filters)]
-    return rows.withColumn("delta", F.array(*each).cast("array<bigint>"))
+    each = lambda m: F.shiftright(bell_column(F.concat_ws(":", F.lit("d"), "input_id", "row_id", m)), 8)
+    return rows.withColumn("delta", F.transform(F.sequence(F.lit(0), F.lit(filters - 1)), each))
 
 
 def source(name: str, spark: SparkSession, sf_dir: str) -> tuple[DataFrame, int]:
@@ -64,14 +66,12 @@ CELLS = {
 }
 Q: dict = {}
 S: dict = {}
-SMALL: dict = {}  # SQL that is too slow on whole tables of text; tests run it on a small folder
-SLOW_SQL = {"rc_grid_text", "sig_text", "rc_per_document", "rc_per_page"}
 
 
 def add(name, query, oracle=None):
     Q[name] = query
     if oracle:
-        (SMALL if name in SLOW_SQL else S)[name] = oracle
+        S[name] = oracle
 
 
 # Remaining ratio over grids of block length and planes -------------------------------------------------------------
@@ -98,8 +98,60 @@ def _rc_grid_sql(name):
     return " UNION ALL ".join(parts)
 
 
+def text_ids(texts: DataFrame, lengths, n_planes: int, seed: str = "planes") -> DataFrame:
+    """sub_len, key, block_id, sig, n: ids of the patches of whole texts (key, text).
+
+    A patch is fixed by five characters, so each task hashes every different patch of a key once, for all lengths in
+    one pass, and exchanges counts.
+    """
+    ship(texts.sparkSession)
+    row_len, kind = inputs.TEXT.row_len, dict(texts.dtypes)["key"]
+    cfgs = [(ReuseConfig(n, n_planes), planes(seed, n_planes, n)) for n in lengths]
+
+    def run(batches):
+        for batch in batches:
+            for a in range(0, batch.num_rows, 128):
+                b = batch.slice(a, 128)
+                coded = b.column(0).dictionary_encode(null_encoding="encode")
+                owner, packed = inputs.grams(b.column(1).to_pylist())
+                both, n = np.unique(coded.indices.to_numpy(zero_copy_only=False).astype(np.int64)[owner] << 40 | packed, return_counts=True)
+                cells, who = inputs.gram_cells(both & ((1 << 40) - 1)), both >> 40
+                for cfg, family in cfgs:
+                    for block, sig in enumerate(reuse.signatures_of(cells, cfg, family).T):
+                        ids, inverse = np.unique(who << 32 | sig, return_inverse=True)
+                        sums = np.bincount(inverse, n).astype(np.int64)
+                        keys = coded.dictionary.take(pa.array(ids >> 32))
+                        yield pa.RecordBatch.from_arrays([pa.array(np.full(len(ids), cfg.sub_len)), keys, pa.array(np.full(len(ids), block)), pa.array(ids & 0xFFFFFFFF), pa.array(sums)], ["sub_len", "key", "block_id", "sig", "n"])
+
+    assert all(row_len % n == 0 for n in lengths)
+    # Texts are dealt anew, since one file may be one task.
+    dealt = texts.select("key", "text").repartition(4 * texts.sparkSession.sparkContext.defaultParallelism)
+    parts = dealt.mapInArrow(run, f"sub_len long, key {kind}, block_id long, sig long, n long")
+    return parts.groupBy("sub_len", "key", "block_id", "sig").agg(F.sum("n").alias("n"))
+
+
+def texts_of(spark, sf_dir, table="documents", key="doc_id", column="text") -> DataFrame:
+    return inputs.table(spark, sf_dir, table).select(F.col(key).alias("key"), F.col(column).alias("text"))
+
+
+def _rc_text(spark, sf_dir):
+    lengths, hs = GRIDS["text"]
+    masks = F.array(*[F.struct(F.lit(h).cast("long").alias("n_planes"), F.lit((1 << h) - 1).cast("long").alias("mask")) for h in hs])
+    texts = texts_of(spark, sf_dir).withColumn("key", F.lit(0).cast("long"))
+    each = text_ids(texts, lengths, max(hs)).select("sub_len", "block_id", "sig", "n", F.explode(masks).alias("x"))
+    ids = each.groupBy("sub_len", "block_id", "x.n_planes", F.col("sig").bitwiseAND(F.col("x.mask")).alias("id")).agg(F.sum("n").alias("n"))
+    return ids.groupBy("sub_len", "n_planes").agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_clusters")).withColumn("r_c", F.col("n_clusters") / F.col("n_vectors"))
+
+
+def _rc_text_sql():
+    lengths, hs = GRIDS["text"]
+    masks = ", ".join(f"({h}, {(1 << h) - 1}::BIGINT)" for h in hs)
+    parts = [f"SELECT * FROM ({sql.text_groups(ReuseConfig(n, max(hs)), '0')}, c AS (SELECT block_id, sig, sum(n) AS n FROM sigs JOIN g USING (s) GROUP BY ALL) SELECT {n}::BIGINT AS sub_len, h::BIGINT AS n_planes, sum(n)::BIGINT AS n_vectors, count(DISTINCT (block_id, sig & mask)) AS n_clusters, count(DISTINCT (block_id, sig & mask)) / sum(n) AS r_c FROM c, (VALUES {masks}) m(h, mask) GROUP BY h)" for n in lengths]
+    return " UNION ALL ".join(parts)
+
+
 for _n in GRIDS:
-    add(f"rc_grid_{_n}", partial(_rc_grid, _n), _rc_grid_sql(_n))
+    add(f"rc_grid_{_n}", *((_rc_text, _rc_text_sql()) if _n == "text" else (partial(_rc_grid, _n), _rc_grid_sql(_n))))
 
 
 # Unfolding ---------------------------------------------------------------------------------------------------------
@@ -127,9 +179,11 @@ def _sigs(name, cfg, spark, sf_dir):
     return reuse.sign(rows, cfg, n).select("input_id", "row_id", "scope_key", F.posexplode("sigs").alias("block_id", "sig")).withColumn("block_id", F.col("block_id").cast("long"))
 
 
-for _n, _src, _cfg in (("sig_embeddings_row", "embeddings", ROW), ("sig_embeddings_blocks", "embeddings", BLOCKS), ("sig_events", "events", EVENT_CFG), ("sig_text", "text", ReuseConfig(20, 10))):
+for _n, _src, _cfg in (("sig_embeddings_row", "embeddings", ROW), ("sig_embeddings_blocks", "embeddings", BLOCKS), ("sig_events", "events", EVENT_CFG)):
     add(_n, partial(_sigs, _src, _cfg), f"{sql.signed(CELLS[_src], _cfg)} SELECT input_id, row_id, scope_key, block_id, sig FROM sigs")
 add("sig_lineitem", lambda s, d: _sigs("lineitem", ReuseConfig(4, 6, scope="across"), s, d).groupBy("sig").agg(F.count("*").alias("n")), f"{sql.signed(CELLS['lineitem'], ReuseConfig(4, 6, scope='across'))} SELECT sig, count(*) AS n FROM sigs GROUP BY 1")
+_TEXT_CFG = ReuseConfig(20, 10)
+add("sig_text", lambda s, d: text_ids(texts_of(s, d).withColumn("key", F.lit(0).cast("long")), [20], 10).select("block_id", "sig", "n"), f"{sql.text_groups(_TEXT_CFG, '0')} SELECT block_id, sig, sum(n)::BIGINT AS n FROM sigs JOIN g USING (s) GROUP BY ALL")
 add("planes_fixed_point", lambda s, d: _planes(s, ROW), f"SELECT h, i, {sql.bell_sql(f"'{ROW.seed}:' || h || ':' || i")}::BIGINT AS g FROM range(0, {ROW.n_planes}) a(h), range(0, {ROW.sub_len}) b(i)")
 add("sig_scale_invariant", lambda s, d: _scaled(s, d), f"{sql.signed(CELLS['embeddings'], ROW)} SELECT count(*) AS n_rows, 0::BIGINT AS n_changed FROM sigs")
 
@@ -148,9 +202,9 @@ def _scaled(spark, sf_dir):
     return one.join(two, "input_id").agg(F.count("*").alias("n_rows"), F.coalesce(F.sum((F.col("x") != F.col("y")).cast("long")), F.lit(0)).alias("n_changed"))
 
 
-def _signed(spark, sf_dir, cfg=BLOCKS, name="embeddings"):
+def _signed(spark, sf_dir, cfg=BLOCKS, name="embeddings", deltas=False):
     rows, n = source(name, spark, sf_dir)
-    return reuse.sign(with_deltas(rows), cfg, n), n
+    return reuse.sign(with_deltas(rows) if deltas else rows, cfg, n), n
 
 
 add("cluster_sizes", lambda s, d: measures.group_counts(_signed(s, d)[0]).select("scope_key", F.col("block_id").cast("long").alias("block_id"), "sig", "n"), f"{sql.signed(CELLS['embeddings'], BLOCKS)} SELECT scope_key, block_id, sig, count(*) AS n FROM sigs GROUP BY ALL")
@@ -219,13 +273,12 @@ add("approx_rc", lambda s, d: measures.approx_remaining_ratio(_signed(s, d)[0]))
 
 
 def _rc_long(name, key, column, spark, sf_dir):
-    rows = unfold.unfold_arrow(inputs.text(spark, sf_dir, name, key, column), inputs.TEXT)
-    signed = reuse.sign(rows, ReuseConfig(20, 8, scope="input"), inputs.TEXT.row_len).withColumn("scope_key", F.shiftright("input_id", inputs.PIECE_BITS))
-    return measures.group_counts(signed).groupBy(F.col("scope_key").alias("input_id")).agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_clusters"))
+    ids = text_ids(texts_of(spark, sf_dir, name, key, column), [20], 8)
+    return ids.groupBy(F.col("key").alias("input_id")).agg(F.sum("n").alias("n_vectors"), F.count("*").alias("n_clusters"))
 
 
-for _n, _t, _k, _c in (("rc_per_document", "documents", "doc_id", "text"), ("rc_per_page", "pages", "page_id", "html")):
-    add(_n, partial(_rc_long, _t, _k, _c), f"{sql.signed(sql.patches(sql.text(_t, _k, _c), inputs.TEXT), ReuseConfig(20, 8, scope='input'))} SELECT input_id >> {inputs.PIECE_BITS} AS input_id, count(*) AS n_vectors, count(DISTINCT (block_id, sig)) AS n_clusters FROM sigs GROUP BY 1")
+for _n, _t, _k, _c in (("rc_per_document", "documents", "doc_id", "text"), ("rc_per_page", "pages", "page_id", "html"), ("rc_per_conversation", "conversations", "conv_id", "text")):
+    add(_n, partial(_rc_long, _t, _k, _c), f"{sql.text_groups(ReuseConfig(20, 8), _k, _t, _c)} SELECT key AS input_id, sum(n)::BIGINT AS n_vectors, count(DISTINCT (block_id, sig)) AS n_clusters FROM g JOIN sigs USING (s) GROUP BY 1")
 
 
 # Forward and backward ----------------------------------------------------------------------------------------------
@@ -272,7 +325,7 @@ add("bias_grad", lambda s, d: dense.bias_grad(with_deltas(source("embeddings", s
 
 
 def _grouped_deltas(spark, sf_dir):
-    signed, n = _signed(spark, sf_dir)
+    signed, n = _signed(spark, sf_dir, deltas=True)
     return reuse.group_deltas(signed, BLOCKS, n, FILTERS).select("scope_key", F.col("block_id").cast("long").alias("block_id"), "sig", "n", F.posexplode("total").alias("m", "total")).withColumn("m", F.col("m").cast("long"))
 
 
@@ -284,7 +337,7 @@ add("grouped_deltas", _grouped_deltas, f"{_gd(BLOCKS)} SELECT scope_key, block_i
 
 
 def _grad(cfg, spark, sf_dir):
-    signed, n = _signed(spark, sf_dir, cfg)
+    signed, n = _signed(spark, sf_dir, cfg, deltas=True)
     return reuse.weight_grad(reuse.centroids(signed, cfg, n), reuse.group_deltas(signed, cfg, n, FILTERS), cfg, n)
 
 
@@ -292,11 +345,28 @@ for _n, _cfg in (("weight_grad_reuse_row", ROW), ("weight_grad_reuse_blocks", BL
     add(_n, partial(_grad, _cfg), f"{_gd(_cfg)} SELECT r.k, g.m, sum(r.r * g.total)::BIGINT AS g FROM reps r JOIN gd g ON g.scope_key = r.scope_key AND g.block_id = r.block_id AND g.sig = r.sig GROUP BY ALL")
 
 
+def _rehash(spark, sf_dir):
+    signed, n = _signed(spark, sf_dir, BLOCKS, deltas=True)
+    return reuse.rehashed_weight_grad(signed, BLOCKS, n, FILTERS)
+
+
+_RE = f"""{_D}, p AS (SELECT h, i, {sql.bell_sql(f"'{BLOCKS.seed}:' || h || ':' || i")} AS g FROM range(0, {BLOCKS.n_planes}) a(h), range(0, {FILTERS}) b(i)),
+dd AS (SELECT input_id, batch_id, h, sum(d * g) AS x FROM deltas JOIN p ON m = i GROUP BY ALL),
+ids AS (SELECT input_id, batch_id, sum(CASE WHEN x > 0 THEN 1::BIGINT << h ELSE 0 END) AS sig FROM dd GROUP BY ALL),
+reps AS (SELECT i.batch_id, sig, k, floor(sum(v)::DOUBLE / count(*))::BIGINT AS r FROM ids i JOIN cells USING (input_id) GROUP BY ALL),
+gd AS (SELECT i.batch_id, sig, m, sum(d) AS total FROM ids i JOIN deltas USING (input_id) GROUP BY ALL)
+SELECT k, m, sum(r * total)::BIGINT AS g FROM reps JOIN gd USING (batch_id, sig) GROUP BY ALL"""
+add("weight_grad_rehashed", _rehash, _RE)
+
+
 def _delta(cfg, spark, sf_dir):
-    signed, n = _signed(spark, sf_dir, cfg)
+    signed, n = _signed(spark, sf_dir, cfg, deltas=True)
     return _outs(reuse.input_delta(signed, reuse.group_deltas(signed, cfg, n, FILTERS), weights(n, FILTERS), cfg))
 
 
+add("forward_bias", lambda s, d: _outs(reuse.forward(source("embeddings", s, d)[0], weights(64, FILTERS), BLOCKS, bias=1000 * np.arange(FILTERS))[0]), f"SELECT input_id, row_id, m, y + 1000 * m AS y FROM ({_forward_sql(BLOCKS)})")
+
+
 for _n, _cfg in (("input_delta_reuse_row", ROW), ("input_delta_reuse_blocks", BLOCKS)):
     add(_n, partial(_delta, _cfg), f"{_gd(_cfg)} SELECT s.input_id, s.row_id, w.k AS m, sum(floor(g.total::DOUBLE / g.n)::BIGINT * w.g)::BIGINT AS y FROM sigs s JOIN gd g ON g.scope_key = s.scope_key AND g.block_id = s.block_id AND g.sig = s.sig JOIN w ON w.m = g.m AND w.k // {_cfg.sub_len} = s.block_id GROUP BY ALL")
 
@@ -325,13 +395,13 @@ add("new_ids_anti", _new_ids, f"{_EV} SELECT DISTINCT sig FROM sigs WHERE batch_
 
 def _cr_closed(spark, sf_dir):
     rows, n = source("events", spark, sf_dir)
-    return _outs(cluster_reuse.closed_form(rows, weights(n, FILTERS), EVENT_CFG))
+    return _outs(cluster_reuse.closed_form(rows, weights(n, EVENT_FILTERS), EVENT_CFG))
 
 
 def _cr_fold(spark, sf_dir, batches: int = 5):
     rows, n = source("events", spark, sf_dir)
     # Five batches of four twentieths each: each is one fold of the store.
-    outs, _, _ = cluster_reuse.fold(rows.withColumn("batch_id", F.floor(F.col("batch_id") / 4).cast("long")), weights(n, FILTERS), EVENT_CFG, list(range(batches)))
+    outs, _, _ = cluster_reuse.fold(rows.withColumn("batch_id", F.floor(F.col("batch_id") / 4).cast("long")), weights(n, EVENT_FILTERS), EVENT_CFG, list(range(batches)))
     out = outs[0]
     for o in outs[1:]:
         out = out.unionByName(o)
@@ -339,7 +409,7 @@ def _cr_fold(spark, sf_dir, batches: int = 5):
 
 
 def _cr_sql(batch):
-    first = f"{_EV}, leaders AS (SELECT sig, min(({batch}, input_id)) AS at FROM sigs GROUP BY 1), {sql.weights(8, FILTERS)}"
+    first = f"{_EV}, leaders AS (SELECT sig, min(({batch}, input_id)) AS at FROM sigs GROUP BY 1), {sql.weights(8, EVENT_FILTERS)}"
     return f"{first} SELECT s.input_id, s.row_id, w.m, sum(c.v * w.g)::BIGINT AS y FROM sigs s JOIN leaders l ON l.sig = s.sig JOIN cells c ON c.input_id = l.at[2] JOIN w ON w.k = c.k GROUP BY ALL"
 
 
@@ -347,6 +417,27 @@ add("cr_outputs_closed_form", _cr_closed, _cr_sql("batch_id"))
 add("cr_outputs_fold", _cr_fold, _cr_sql("batch_id // 4"))
 
 
+_CR_BLOCKS = ReuseConfig(4, 6, scope="across", representative="first")
+_CR_MEANS = ReuseConfig(8, 8, scope="across")
+
+
+def _cr_with(cfg, spark, sf_dir):
+    rows, n = source("events", spark, sf_dir)
+    return _outs(cluster_reuse.closed_form(rows, weights(n, EVENT_FILTERS), cfg))
+
+
+add("cr_blocks_outputs", partial(_cr_with, _CR_BLOCKS), f"{sql.signed(CELLS['events'], _CR_BLOCKS)}, leaders AS (SELECT block_id, sig, min((batch_id, input_id)) AS at FROM sigs GROUP BY ALL), {sql.weights(8, EVENT_FILTERS)} SELECT s.input_id, s.row_id, w.m, sum(c.v * w.g)::BIGINT AS y FROM sigs s JOIN leaders l ON l.sig = s.sig AND l.block_id = s.block_id JOIN cells c ON c.input_id = l.at[2] AND c.k // 4 = s.block_id JOIN w ON w.k = c.k GROUP BY ALL")
+add("cr_centroid_outputs", partial(_cr_with, _CR_MEANS), f"{_EV}, first AS (SELECT sig, min(batch_id) AS b FROM sigs GROUP BY 1), reps AS (SELECT s.sig, c.k, floor(sum(c.v)::DOUBLE / count(*))::BIGINT AS r FROM sigs s JOIN first f ON f.sig = s.sig AND f.b = s.batch_id JOIN cells c ON c.input_id = s.input_id GROUP BY ALL), {sql.weights(8, EVENT_FILTERS)} SELECT s.input_id, s.row_id, w.m, sum(r.r * w.g)::BIGINT AS y FROM sigs s JOIN reps r ON r.sig = s.sig JOIN w ON w.k = r.k GROUP BY ALL")
+
+
+def _cr_grad(spark, sf_dir):
+    rows, n = source("events", spark, sf_dir)
+    return cluster_reuse.stored_weight_grad(reuse.sign(with_deltas(rows, EVENT_FILTERS), EVENT_CFG, n), EVENT_CFG, n, EVENT_FILTERS)
+
+
+add("cr_weight_grad", _cr_grad, f"{_EV}, {sql.deltas(EVENT_FILTERS)}, leaders AS (SELECT sig, min((batch_id, input_id)) AS at FROM sigs GROUP BY 1), gd AS (SELECT sig, m, sum(d) AS total FROM sigs JOIN deltas USING (input_id, row_id) GROUP BY ALL) SELECT c.k, g.m, sum(c.v * g.total)::BIGINT AS g FROM gd g JOIN leaders l ON l.sig = g.sig JOIN cells c ON c.input_id = l.at[2] GROUP BY ALL")
+
+
 # Costs and policies ------------------------------------------------------------------------------------------------
 def _cost_grid(spark, sf_dir):
     rows, n = source("embeddings", spark, sf_dir)
@@ -402,26 +493,82 @@ SELECT step::INT AS step, (40 >> (sum(CASE WHEN kind = 0 THEN 1 ELSE 0 END) OVER
 add("shuffled_batches", lambda s, d: inputs.shuffled_batches(inputs.table(s, d, "documents", ["doc_id"]), "doc_id", 64), "SELECT doc_id, position, position // 64 AS batch_id FROM (SELECT doc_id, row_number() OVER (ORDER BY md5('order:' || doc_id), doc_id) - 1 AS position FROM documents)")
 
 
+# A layer over whole texts ----------------------------------------------------------------------------------------------
+_LAYER = ReuseConfig(40, 10, scope="across")
+_TEXT_SQL = f"""{sql.text_groups(_LAYER)}, w AS (SELECT m, list(g ORDER BY k)::DOUBLE[] AS wl FROM (SELECT k, m, {sql.bell_sql("'w:' || k || ':' || m")} >> 8 AS g FROM range(0, 40) a(k), range(0, {LAYER_FILTERS}) b(m)) GROUP BY m)"""
+add("layer_dense_text", lambda s, d: layers.exact(texts_of(s, d), weights(40, LAYER_FILTERS)), f"{_TEXT_SQL}, y AS (SELECT s, sum(greatest(list_dot_product(c, wl), 0))::BIGINT AS y FROM v, w GROUP BY 1) SELECT key, sum(n)::BIGINT AS n_rows, sum(n * y)::BIGINT AS total FROM g JOIN y USING (s) GROUP BY 1")
+add("layer_reuse_text", lambda s, d: layers.reusing(texts_of(s, d), weights(40, LAYER_FILTERS), _LAYER), f"{_TEXT_SQL}, all_n AS (SELECT s, sum(n) AS n FROM g GROUP BY 1), reps AS (SELECT sig, list(r ORDER BY x)::DOUBLE[] AS c FROM (SELECT sig, x, floor(sum(n * c[x + 1]) / sum(n)) AS r FROM sigs JOIN v USING (s) JOIN all_n USING (s), range(0, 40) t(x) GROUP BY ALL) GROUP BY sig), y AS (SELECT sig, sum(greatest(list_dot_product(c, wl), 0))::BIGINT AS y FROM reps, w GROUP BY 1) SELECT key, sum(n)::BIGINT AS n_rows, sum(n * y)::BIGINT AS total FROM g JOIN sigs USING (s) JOIN y USING (sig) GROUP BY 1")
+
+
 # Worked examples ---------------------------------------------------------------------------------------------------
 def _toy(spark, rows):
     return _values(spark, [(0, 0, i, r) for i, r in enumerate(rows)], "batch_id long, input_id long, row_id long, cells array<long>")
 
 
-TOY_ROWS = [[4, 2, 1, 7], [4, 2, 1, 7], [-3, 5, -6, -2], [-3, 5, -6, -2]]
+#: Members of a group differ: they are positive multiples of one vector, which share their id. For every fixture the
+#: block length, the rows, and for each block the group of each row.
+TOYS = {
+    "reuse_counts": (2, [[4, 2, 1, -7], [8, 4, 5, 3], [-3, 5, 2, -14], [-9, 15, 10, 6]], [[0, 0, 1, 1], [0, 1, 0, 1]]),
+    "whole_row": (4, [[4, 2, 1, 7], [-3, 5, -6, -2], [12, 6, 3, 21], [-6, 10, -12, -4]], [[0, 1, 0, 1]]),
+    "sub_vectors": (2, [[4, 2, 1, -7], [8, 4, 5, 3], [-3, 5, 15, 9]], [[0, 0, 1], [0, 1, 1]]),
+}
 TOY_W = np.array([[1, 2], [3, 4], [5, 6], [7, 8]], np.int64)
 
 
 def _toy_counts(spark, sf_dir):
-    cfg = ReuseConfig(2, 8)
-    signed = reuse.sign(_toy(spark, TOY_ROWS), cfg, 4)
+    length, rows, _ = TOYS["reuse_counts"]
+    signed = reuse.sign(_toy(spark, rows), ReuseConfig(length, 8), 4)
     return measures.remaining_ratio(signed).agg(F.sum("n_rows").alias("n_vectors"), F.sum("n_clusters").alias("n_groups"), (F.sum("n_rows") * 2).alias("products"), (F.sum("n_clusters") * 2).alias("products_with_reuse"))
 
 
-def _toy_forward(length, spark, sf_dir):
-    return _outs(reuse.forward(_toy(spark, TOY_ROWS), TOY_W, ReuseConfig(length, 8))[0])
+def _toy_forward(name, spark, sf_dir):
+    length, rows, _ = TOYS[name]
+    return _outs(reuse.forward(_toy(spark, rows), TOY_W, ReuseConfig(length, 8))[0])
+
+
+def _toy_sql(name):
+    """What the groups of a fixture give, from its own table of groups."""
+    length, rows, groups = TOYS[name]
+    x = np.array(rows, np.int64)
+    for block, of in enumerate(groups):
+        part = slice(block * length, (block + 1) * length)
+        for g in set(of):
+            mine = np.array(of) == g
+            x[mine, part] = np.floor(x[mine, part].sum(0) / mine.sum())
+    y = x @ TOY_W
+    return "SELECT * FROM (VALUES " + ", ".join(f"(0::BIGINT, {i}::BIGINT, {m}::BIGINT, {v}::BIGINT)" for i, r in enumerate(y) for m, v in enumerate(r)) + ") t(input_id, row_id, m, y)"
 
 
-_TOY_Y = "SELECT * FROM (VALUES " + ", ".join(f"(0::BIGINT, {i}::BIGINT, {m}::BIGINT, {int((np.array(r) @ TOY_W)[m])}::BIGINT)" for i, r in enumerate(TOY_ROWS) for m in range(2)) + ") t(input_id, row_id, m, y)"
 add("toy_reuse_counts", _toy_counts, "SELECT 8::BIGINT AS n_vectors, 4::BIGINT AS n_groups, 16::BIGINT AS products, 8::BIGINT AS products_with_reuse")
-add("toy_whole_row", partial(_toy_forward, 4), _TOY_Y)
-add("toy_sub_vectors", partial(_toy_forward, 2), _TOY_Y)
+for _n in TOYS:
+    add(f"toy_{_n}" if _n != "reuse_counts" else "toy_outputs", partial(_toy_forward, _n), _toy_sql(_n))
+
+
+# Costs, choices and policies over small value tables -----------------------------------------------------------------
+add("cost_step_grid", lambda s, d: _values(s, [(L, H, r, cost.dense_forward(), cost.dense_backward(), *[round(x, 9) for x in (cost.forward(H, 64, r), cost.forward(H, 64, r, L, hashing=False), cost.step_ratio(H, 64, r, 40, L, 0.5), cost.expected_time(H, 64, r, L, 2.0))]) for L, H, r in _GRID], "sub_len int, n_planes int, r_c double, forward double, backward double, whole_row double, no_hash double, step double, time double"), f"SELECT sub_len, n_planes, r_c, 1.0::DOUBLE AS forward, 2.0::DOUBLE AS backward, round(n_planes / 64::DOUBLE + r_c, 9) AS whole_row, round(r_c + 1 / sub_len::DOUBLE, 9) AS no_hash, round((n_planes / 64::DOUBLE + 0.5 * r_c + 1 / sub_len::DOUBLE + (1 - r_c) / sub_len + 2 * r_c) / 3, 9) AS step, round(2 * (n_planes / 64::DOUBLE + r_c + 1 / sub_len::DOUBLE), 9) AS time {_GRID_SQL}")
+add("hashing_pays", lambda s, d: _values(s, [(L, H, r, cost.hashing_pays(H, 64, r, 0.25), planner.choose(10**6, 8, H, 64, L, r).reuse) for L, H, r in _GRID], "sub_len int, n_planes int, r_c double, pays boolean, reuse boolean"), f"SELECT sub_len, n_planes, r_c, n_planes < 0.25 * 64 * (1 - r_c) AS pays, n_planes / 64::DOUBLE + r_c + 1 / sub_len::DOUBLE < 1 AS reuse {_GRID_SQL}")
+add("default_granularity", lambda s, d: _values(s, [(k, c, default_config(_spec(k, c)).sub_len, default_config(_spec(k, c)).scope) for k, c, _ in _SPECS], "k_w int, in_c int, sub_len int, scope string"), "SELECT k_w, in_c, in_c AS sub_len, 'batch' AS scope FROM (VALUES " + ", ".join(f"({k}, {c})" for k, c, _ in _SPECS) + ") t(k_w, in_c)")
+add("candidate_grids", lambda s, d: _values(s, [(k, c, x) for k, c, f in _SPECS for x in policy.length_grid(_spec(k, c), f)], "k_w int, in_c int, sub_len int"), "SELECT k_w, in_c, l::INT AS sub_len FROM (SELECT *, greatest(low, ceil(sqrt(in_c))::INT * k_w) AS high FROM (SELECT *, CASE WHEN NOT f AND k_w * k_w < 10 THEN k_w * k_w ELSE k_w END AS low FROM (VALUES " + ", ".join(map(str, _SPECS)).replace("True", "true").replace("False", "false") + ") t(k_w, in_c, f))), range(1, 200) r(l) WHERE l = low OR l = high OR (l BETWEEN low AND high AND (in_c * k_w * k_w) % l = 0)")
+_PROBES = [(0, [0.2, 0.25, 0.3]), (1, [0.6, 0.65, 0.7]), (2, [0.5, 0.55, 0.61]), (3, [0.0, 0.0, 0.1]), (4, [0.3, 0.34, 0.31]), (5, [0.6, 0.6, 0.6])]
+add("probe_choices", lambda s, d: _values(s, [(i, policy.pick_next(len(p), 0, p.__getitem__)) for i, p in _PROBES], "case_id int, chosen int"), "WITH p AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, {k}, {a}::DOUBLE)" for i, p in _PROBES for k, a in enumerate(p)) + ") t(case_id, k, a)), j AS (SELECT x.case_id, x.k, n.a AS now, x.a FROM p x JOIN p n ON n.case_id = x.case_id AND n.k = 0 WHERE x.k > 0) SELECT case_id, coalesce(min(k) FILTER ((now < 0.5 AND a > 0 AND a >= 1.5 * now - 1e-12) OR (now >= 0.5 AND a - now >= 0.1 - 1e-12)), min(k) FILTER (now > 0 AND a >= 1.1 * now - 1e-12), max(k))::INT AS chosen FROM j GROUP BY 1")
+_LOSSES = [3.0, 2.0, 1.0, 1.0, 1.0, 0.5, 0.5, 0.5, 0.5]
+
+
+def _plateaus(spark, sf_dir):
+    plateau, switch = policy.Plateau(patience=2, smooth=0), policy.ReuseSwitch(policy.Plateau(patience=2, smooth=0))
+    return _values(spark, [(i, plateau.update(x), switch.update(x)) for i, x in enumerate(_LOSSES)], "step int, plateau boolean, reuse boolean")
+
+
+add("plateau_switch", _plateaus, "WITH l AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, {x}::DOUBLE)" for i, x in enumerate(_LOSSES)) + ") t(step, loss)), m AS (SELECT step, loss, min(loss) OVER (ORDER BY step ROWS BETWEEN UNBOUNDED PRECEDING AND 1 PRECEDING) AS best FROM l), b AS (SELECT step, max(CASE WHEN best IS NULL OR loss < best - 1e-3 THEN step END) OVER (ORDER BY step) AS since FROM m) SELECT step::INT AS step, step - since >= 2 AS plateau, NOT bool_or(step - since >= 2) OVER (ORDER BY step) AS reuse FROM b")
+_LISTS = [[(40, 5), (20, 5), (20, 8)], [(10, 4), (5, 4)]]
+
+
+def _positions(spark, sf_dir):
+    out = []
+    for advance in ("lockstep", "layerwise"):
+        s = policy.Schedule(_LISTS, advance)
+        out += [(advance, k, i, *x) for k in range(len(s)) for i, x in enumerate(s.settings(k))]
+    return _values(spark, out, "advance string, stage int, layer int, sub_len int, n_planes int")
+
+
+add("schedule_positions", _positions, "WITH c AS (SELECT * FROM (VALUES " + ", ".join(f"({i}, {k}, {a}, {b})" for i, x in enumerate(_LISTS) for k, (a, b) in enumerate(x)) + ") t(layer, pos, sub_len, n_planes)), n AS (SELECT layer, max(pos) AS last FROM c GROUP BY 1), p AS (SELECT 'lockstep' AS advance, s AS stage, layer, least(s, last) AS pos FROM n, range(0, 3) r(s) UNION ALL SELECT 'layerwise', s, layer, least(greatest(s - coalesce((SELECT sum(last) FROM n b WHERE b.layer < n.layer), 0), 0), last) FROM n, range(0, 4) r(s)) SELECT advance, stage::INT AS stage, layer::INT AS layer, sub_len, n_planes FROM p JOIN c USING (layer, pos)")

@@ -13,6 +13,7 @@ from pyspark.sql import functions as F
 
 from simreuse.config import ConvSpec
 from simreuse.functions.numbers import ONE
+from simreuse.operators import unfold
 
 TEXT_LEN, TEXT_CHANNELS = 64, 8
 PIECE_BITS = 24
@@ -33,8 +34,10 @@ def fixed(x: Column) -> Column:
 
 
 def embeddings(spark: SparkSession, sf_dir: str, batch: int = 100) -> DataFrame:
+    """Vectors of ``IMAGE.cells`` components; others raise when they are read."""
     df = table(spark, sf_dir, "embeddings", ["vec_id", "embedding"])
-    return df.select(F.col("vec_id").alias("input_id"), F.floor(F.col("vec_id") / batch).cast("long").alias("batch_id"), F.transform("embedding", fixed).alias("cells"))
+    cells = df.select(F.col("vec_id").alias("input_id"), F.floor(F.col("vec_id") / batch).cast("long").alias("batch_id"), F.transform("embedding", fixed).alias("cells"))
+    return unfold.check(cells, IMAGE)
 
 
 def text(spark: SparkSession, sf_dir: str, name: str = "documents", key: str = "doc_id", column: str = "text", batch: int = 100) -> DataFrame:
@@ -64,6 +67,30 @@ def piece_cells(texts: Sequence[str | None]) -> tuple[np.ndarray, np.ndarray]:
     return np.repeat(np.arange(len(n)), n), np.concatenate(channels, 1)
 
 
+GRAM = 5
+#: Code of a place behind the end of a text.
+PAST = 128
+
+
+def grams(texts: Sequence[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """Every patch of ``TEXT`` as the five characters that fix it: (number of its text, codes packed into one number)."""
+    codes = [np.frombuffer((t or "").encode("utf-32-le"), np.uint32) for t in texts]
+    n = [max(1, -(-len(c) // TEXT_LEN)) for c in codes]
+    flat, at = np.full(sum(n) * TEXT_LEN, PAST, np.int64), 0
+    for c, k in zip(codes, n):
+        flat[at : at + len(c)] = c % 128
+        at += k * TEXT_LEN
+    pieces, rows = flat.reshape(-1, TEXT_LEN), TEXT.rows_per_input
+    packed = sum(pieces[:, i : i + rows] << (8 * i) for i in range(GRAM))
+    return np.repeat(np.arange(len(n)), np.array(n) * rows), packed.ravel()
+
+
+def gram_cells(packed: np.ndarray) -> np.ndarray:
+    """The rows of ``TEXT`` patches: channel by channel, five cells each."""
+    code = np.stack([packed >> (8 * i) & 255 for i in range(GRAM)], 1)
+    return np.concatenate([np.where(code == PAST, 0, (code * (2 * k + 3)) % 17 - 8) for k in range(TEXT_CHANNELS)], 1)
+
+
 def _channel(k: int):
     return lambda c: F.coalesce((c * (2 * k + 3)) % 17 - 8, F.lit(0)).cast("long")
 

@@ -3,21 +3,24 @@
 from __future__ import annotations
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.streaming.state import GroupStateTimeout
 
 from simreuse.config import ReuseConfig
-from simreuse.operators.cluster_reuse import Store
+from simreuse.operators.cluster_reuse import Store, across
+from simreuse.operators.reuse import sign
 from simreuse.session import work_folder
 
 
-def event_files(events: DataFrame, n: int = 20) -> str:
-    """Events as ``n`` files in time order, for a stream that takes one at a time."""
+def event_files(events: DataFrame, n: int = 20, order: list[int] | None = None) -> str:
+    """Events as ``n`` files in time order, or in another ``order``, for a stream that takes one at a time."""
     spark, path = events.sparkSession, work_folder(events.sparkSession, "stream")
     e = events.withColumn("ts", F.col("ts").cast("timestamp"))
     top = int(e.agg(F.max("event_id")).first()[0] or 0)
     size = -(-(top + 1) // n)
-    for i in range(n):
+    for i in order or range(n):
         e.where((F.col("event_id") >= i * size) & (F.col("event_id") < (i + 1) * size)).coalesce(1).write.mode("append").parquet(f"{path}/part={i:03d}")
     return path
 
@@ -51,17 +54,53 @@ def deduplicated(events: DataFrame) -> DataFrame:
     return events.withWatermark("ts", "1 day").dropDuplicatesWithinWatermark(["event_id"])
 
 
-def reuse_stream(stream: DataFrame, to_rows, w: np.ndarray, cfg: ReuseConfig) -> tuple[str, list[dict]]:
-    """Fold every micro-batch into a store; outputs go to the returned folder, counts to the returned list.
+def late_rows_dropped(events: DataFrame, every: str = "1 day", late: str = "2 days") -> DataFrame:
+    """Counts of windows that the watermark has closed, once each; rows of closed windows are dropped."""
+    return events.withWatermark("ts", late).groupBy(F.window("ts", every)).agg(F.count("*").alias("n")).select(F.col("window.start").alias("start"), "n")
 
-    A repeated micro-batch overwrites its own folder, so a restart gives each output once.
+
+def reuse_stream(stream: DataFrame, to_rows, w: np.ndarray, cfg: ReuseConfig, folder: str | None = None) -> str:
+    """Fold every micro-batch into a store; the folder returned holds outputs, counts, the state and the checkpoint.
+
+    Each micro-batch writes parts of its own number, so one that is repeated changes nothing. Called again with the
+    same folder, after an end or a failure, the stream goes on with the next files.
     """
-    store, log, path = Store(cfg), [], work_folder(stream.sparkSession, "outputs")
+    spark = stream.sparkSession
+    folder = folder or work_folder(spark, "reuse")
+    store = Store(cfg, f"{folder}/state")
 
     def one(batch: DataFrame, number: int) -> None:
         out, counts = store.add(to_rows(batch, number), w, number)
-        out.write.mode("overwrite").parquet(f"{path}/micro={number}")
-        log.append(counts)
+        out.write.mode("overwrite").parquet(f"{folder}/outputs/micro={number}")
+        batch.sparkSession.createDataFrame([tuple(counts.values())], "batch_id int, n_ids long, n_known long").coalesce(1).write.mode("overwrite").parquet(f"{folder}/counts/micro={number}")
+
+    stream.writeStream.foreachBatch(one).option("checkpointLocation", f"{folder}/checkpoint").trigger(availableNow=True).start().awaitTermination()
+    return folder
 
-    stream.writeStream.foreachBatch(one).option("checkpointLocation", work_folder(stream.sparkSession, "checkpoint")).trigger(availableNow=True).start().awaitTermination()
-    return path, log
+
+def stateful_reuse(rows: DataFrame, w: np.ndarray, cfg: ReuseConfig, ttl_ms: int = 0) -> DataFrame:
+    """input_id, row_id, block_id, part: the result of each block's id, kept in the stream's own state by id.
+
+    The leader of an id is its least (input_id, row_id) in the micro-batch that brings it; later rows take what is kept
+    and never change it. With ``ttl_ms`` an id that no row has met for so long is forgotten.
+    """
+    cuts, kind = cfg.blocks(w.shape[0]), "bigint" if w.dtype.kind == "i" else "double"
+    parts = F.array(*[F.slice("cells", a + 1, b - a) for a, b in cuts])
+    signed = sign(rows, across(cfg), w.shape[0])
+    each = signed.select("input_id", "row_id", F.posexplode(F.arrays_zip(F.col("sigs").alias("sig"), parts.alias("vec"))).alias("block_id", "x")).select("input_id", "row_id", "block_id", "x.sig", "x.vec")
+
+    def run(key, frames, state):
+        if state.hasTimedOut:
+            state.remove()
+            return
+        rows = pd.concat(list(frames)).sort_values(["input_id", "row_id"], kind="stable")
+        if not state.exists:
+            lo, hi = cuts[key[0]]
+            state.update(((np.asarray(rows["vec"].iloc[0]) @ w[lo:hi]).tolist(),))
+        if ttl_ms:
+            state.setTimeoutDuration(ttl_ms)
+        out = state.get[0]
+        yield pd.DataFrame({"input_id": rows["input_id"], "row_id": rows["row_id"], "block_id": np.int32(key[0]), "part": [list(out)] * len(rows)})
+
+    timeout = GroupStateTimeout.ProcessingTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout
+    return each.groupBy("block_id", "sig").applyInPandasWithState(run, f"input_id long, row_id long, block_id int, part array<{kind}>", f"out array<{kind}>", "append", timeout)

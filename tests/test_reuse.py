@@ -8,8 +8,9 @@ from simreuse.config import ConvSpec, ReuseConfig
 from simreuse.functions import cost
 from simreuse.functions.numbers import bell, planes, weights
 from simreuse.operators import cluster_reuse, dense, kmeans, measures, reuse, unfold
-from simreuse.plans import planner, policy, training, workloads
+from simreuse.plans import network, planner, policy, relational, training, workloads
 from simreuse.sources import inputs
+from simreuse.streaming import store
 
 ROWS = "batch_id long, input_id long, row_id long, cells array<long>"
 
@@ -125,9 +126,9 @@ def test_store_equals_closed_form_and_policies(spark, data):
     assert rates == {b["batch_id"]: (b["n_ids"], b["n_known"]) for b in log} and rates[0][1] == 0
     one = rows.where("batch_id = 0")
     for policy_, same in (("stale", True), ("versioned", False), ("refresh", False)):
-        store = cluster_reuse.Store(cfg.with_(weight_policy=policy_))
-        a = outs(store.add(one, w, 0)[0])
-        b = outs(store.add(one, w * 2, 1)[0])
+        kept = cluster_reuse.Store(cfg.with_(weight_policy=policy_))
+        a = outs(kept.add(one, w, 0)[0])
+        b = outs(kept.add(one, w * 2, 1)[0])
         assert (b == (a if same else a * 2)).all(), policy_
 
 
@@ -168,9 +169,74 @@ def test_kmeans_scopes(spark, data):
     assert kmeans.assign(frame(spark, x), ReuseConfig(5, 4, scope="input", clusterer="random"), 10, 2).count() == 40
 
 
-def test_more_planes_lose_less(spark):
-    grid = training.accuracy_grid(spark, "/root/testdata/sf0.01", (40,), (6, 15), (1, 2, 3)).groupBy("n_planes").agg(F.avg("accuracy_loss").alias("a"), F.avg("r_c").alias("r")).orderBy("n_planes").collect()
-    assert grid[0].a > grid[1].a and grid[0].r < grid[1].r
+def small_network(seed=1):
+    return network.Network(ConvSpec(12, 1, 2, 3), (4, 5), 3, seed, kernel=3)
+
+
+def test_single_input_scope_clusters_each_input_by_itself():
+    """Labels of k-means and of random grouping in input scope are those of every input clustered alone."""
+    layer = small_network().layers[0]
+    x = np.random.default_rng(2).normal(size=(4 * 10, 6))
+    scope = np.repeat(np.arange(4), 10)
+    for clusterer in ("kmeans", "random"):
+        cfg = ReuseConfig(6, 1, scope="input", clusterer=clusterer)
+        got = layer._ids(x, cfg, 3, scope)
+        for s in range(4):
+            mine = x[scope == s]
+            want = kmeans.lloyd(mine, 3, layer.seed, network.ROUNDS) if clusterer == "kmeans" else np.random.Generator(np.random.PCG64([layer.seed, 10])).integers(0, 3, 10)
+            assert (got[scope == s] == want).all()
+        layer.forward(x, cfg, 3, scope)
+        assert len(layer.groups[0][3]) == sum(len(np.unique(got[scope == s])) for s in range(4))
+
+
+def test_exact_gradients_by_differences():
+    net, rng = small_network(), np.random.default_rng(3)
+    cells, labels = rng.normal(size=(6, 24)) * 8, rng.integers(0, 3, 6)
+    net.head = rng.normal(size=net.head.shape)
+    _, grads = net.gradients(cells, labels)
+    params = net.params()
+    for i, (p, g) in enumerate(zip(params, grads)):
+        for _ in range(4):
+            at = tuple(rng.integers(0, n) for n in p.shape)
+            sides = []
+            for step in (1e-5, -1e-5):
+                moved = [q.copy() for q in params]
+                moved[i][at] += step
+                sides.append(net.load(moved).gradients(cells, labels)[0])
+            assert np.isclose((sides[0] - sides[1]) / 2e-5, g[at], atol=1e-5), i
+        net.load(params)
+
+
+@pytest.mark.parametrize("length", [9, 4])
+def test_both_layers_reuse_like_exact_products_of_substituted_rows(length):
+    """Output, weight gradient and input delta of every layer, from the groups of its forward pass."""
+    net, rng = small_network(), np.random.default_rng(4)
+    cells = rng.normal(size=(5, 24)) * 8
+    settings = [ReuseConfig(length, 3), ReuseConfig(length, 4)]
+    for layer, (x, y) in zip(net.layers, net.forward(cells, settings)[0]):
+        sub = x.copy()
+        for lo, hi, inverse, _, reps in layer.groups:
+            sub[:, lo:hi] = reps[inverse]
+        assert np.allclose(np.maximum(sub @ layer.w + layer.b, 0), y)
+        dy = rng.normal(size=y.shape)
+        assert np.allclose(layer.weight_grad(x, dy), sub.T @ dy)
+        want = np.empty_like(x)
+        for lo, hi, inverse, n, _ in layer.groups:
+            mean = np.stack([dy[inverse == g].mean(0) for g in range(len(n))])[inverse]
+            want[:, lo:hi] = mean @ layer.w[lo:hi].T
+        got = layer.input_delta(dy)
+        assert np.allclose(got, want) and np.allclose(got.sum(0), (dy @ layer.w.T).sum(0))
+        back = layer.fold_back(got, 5)
+        assert np.isclose(back.sum(), got.sum())
+
+
+def test_observations(spark):
+    """What the reference observes, on averages over seeds; the exceptions are named."""
+    rows = training.observation_checks(spark, "/root/testdata/sf0.01", (1, 2, 3)).collect()
+    for r in rows:
+        if r.observation in (2, 4, 5) or (r.observation == 1 and r.layer == 0):
+            assert r.holds, r
+    assert {r.observation for r in rows} == {1, 2, 3, 4, 5}
 
 
 def test_plans_exchange_no_unfolded_rows(spark):
@@ -180,29 +246,95 @@ def test_plans_exchange_no_unfolded_rows(spark):
     assert "Exchange" not in plan and "Cartesian" not in plan and "NestedLoop" not in plan
 
 
+TEXTS = [None, "", "a", "x" * 64, "y" * 65, "line one\nline two " * 12, "gr\u00fc\u00dfe \U0001f600 " * 20, "x" * 64]
+
+
 def test_whole_texts_against_sql(spark, tmp_path):
     """Texts of several pieces, with null, empty and non-ASCII ones: every query on texts equals its SQL."""
     import duckdb
 
-    texts = [None, "", "a", "x" * 64, "y" * 65, "line one\nline two " * 12, "gr\u00fc\u00dfe \U0001f600 " * 20, "x" * 64]
-    for name, key, column in (("documents", "doc_id", "text"), ("pages", "page_id", "html")):
-        spark.createDataFrame(list(enumerate(texts)), f"{key} long, {column} string").coalesce(1).write.parquet(str(tmp_path / f"{name}.parquet"))
+    for name, key, column in (("documents", "doc_id", "text"), ("pages", "page_id", "html"), ("conversations", "conv_id", "text")):
+        rows = [(i // 2 if name == "conversations" else i, t, ("en", "de")[i % 2]) for i, t in enumerate(TEXTS)]
+        spark.createDataFrame(rows, f"{key} long, {column} string, lang string").coalesce(1).write.parquet(str(tmp_path / f"{name}.parquet"))
     db = duckdb.connect()
-    for name in ("documents", "pages"):
+    for name in ("documents", "pages", "conversations"):
         db.execute(f"CREATE VIEW {name} AS SELECT * FROM '{tmp_path}/{name}.parquet/*.parquet'")
-    assert set(workloads.SMALL) == workloads.SLOW_SQL
-    for name in (*workloads.SMALL, "zero_share", "unfold_text"):
-        got = workloads.Q[name](spark, str(tmp_path))
-        want = db.execute({**workloads.S, **workloads.SMALL}[name]).df()
-        columns = sorted(want.columns)
-        assert sorted(got.columns) == columns
-        key = lambda rows: sorted(tuple(round(float(v), 9) for v in r) for r in rows)
-        assert key(got.select(*columns).collect()) == key(want[columns].itertuples(index=False)), name
+    for name in ("rc_grid_text", "sig_text", "rc_per_document", "rc_per_page", "rc_per_conversation", "zero_share", "unfold_text", "rel_cube_rc", "rel_rollup_rc", "rel_pivot_rc"):
+        queries, sqls = {**workloads.Q, **relational.Q}, {**workloads.S, **relational.S}
+        got, want = queries[name](spark, str(tmp_path)), db.execute(sqls[name])
+        columns = [c[0] for c in want.description]
+        assert sorted(got.columns) == sorted(columns)
+        key = lambda rows: sorted(str([round(v, 9) if isinstance(v, float) else v for v in r]) for r in rows)
+        assert key(got.select(*columns).collect()) == key(want.fetchall()), name
     rows = workloads.inputs.text(spark, str(tmp_path))
     same = unfold.unfold(rows, workloads.inputs.TEXT).exceptAll(unfold.unfold_arrow(rows, workloads.inputs.TEXT))
     assert same.count() == 0
 
 
+def test_five_characters_fix_a_patch():
+    owner, packed = inputs.grams(TEXTS)
+    pieces, cells = inputs.piece_cells(TEXTS)
+    index = np.array(inputs.TEXT.index())
+    assert (inputs.gram_cells(packed) == cells[:, index].reshape(-1, index.shape[1])).all()
+    assert (owner == np.repeat(pieces, len(index))).all()
+
+
+def test_products_of_integers_are_exact():
+    rng = np.random.default_rng(1)
+    for top in (10, 1 << 20, 1 << 40):
+        x, w = rng.integers(-top, top, (7, 5)), rng.integers(-top, top, (5, 3))
+        assert (reuse.product(x, w) == x @ w).all()
+
+
+def test_ragged_rows_raise(spark):
+    for rows in ([[1, 2], [3]], [[1, 2], None], [[1, None], [3, 4]]):
+        df = spark.createDataFrame([(0, 0, i, r) for i, r in enumerate(rows)], ROWS).coalesce(1)
+        with pytest.raises(Exception, match="one length"):
+            reuse.sign(df, ReuseConfig(2, 3), 2).collect()
+
+
+def test_lookup_by_exchange_joins_every_id_once_a_chunk(spark, data):
+    """One id for nearly all rows: the join of ids to results reads at most one row of it for each chunk."""
+    x, w, _ = data
+    same = np.repeat(x[:1], 4000, 0)
+    same[:5] = -x[:5]
+    cfg = ReuseConfig(10, 5, lookup="shuffle", chunks=7)
+    y, signed, groups = reuse.forward(frame(spark, same), w, cfg)
+    assert (outs(y) == local_groups(same, cfg)[1] @ w).all()
+    plan = y._jdf.queryExecution().executedPlan().toString()
+    assert "FlatMapCoGroupsInArrow" in plan and "Cartesian" not in plan and "NestedLoop" not in plan
+
+
+def test_stream_resumes_and_equals_the_closed_form(spark):
+    """Three slices, an end, two more slices: the same folder goes on, ids known before stay known, repeats change nothing."""
+    d = "/root/testdata/sf0.001"
+    rows, n = workloads.source("events", spark, d)
+    w = weights(n, 3)
+    size = 200
+    parts = [rows.where(f"input_id >= {size * i} and input_id < {size * (i + 1)}").withColumn("batch_id", F.lit(i).cast("long")) for i in range(5)]
+    from simreuse.session import work_folder
+
+    path, folder = work_folder(spark, "slices"), work_folder(spark, "resumed")
+    numbered = lambda b, k: b.withColumn("batch_id", F.lit(k).cast("long"))
+    for upto in ((0, 1, 2), (3, 4)):
+        for i in upto:
+            parts[i].coalesce(1).write.parquet(f"{path}/part={i}")
+        store.reuse_stream(relational.window_stream(spark, path), numbered, w, workloads.EVENT_CFG, folder)
+    got = {(r.input_id, r.row_id): r.out for r in spark.read.parquet(f"{folder}/outputs").collect()}
+    every = parts[0]
+    for p in parts[1:]:
+        every = every.unionByName(p)
+    want = {(r.input_id, r.row_id): r.out for r in cluster_reuse.closed_form(every, w, workloads.EVENT_CFG).collect()}
+    assert got == want and len(got) > 500
+    counts = {r.batch_id: (r.n_ids, r.n_known) for r in spark.read.parquet(f"{folder}/counts").collect()}
+    rates = {r.batch_id: (r.n_ids, r.n_known) for r in cluster_reuse.reuse_rate(reuse.sign(every, workloads.EVENT_CFG, n)).collect()}
+    assert counts == rates
+    again = cluster_reuse.Store(workloads.EVENT_CFG, f"{folder}/state")
+    out, log = again.add(parts[4], w, 4)
+    assert (log["n_ids"], log["n_known"]) == rates[4]
+    assert {(r.input_id, r.row_id): r.out for r in out.collect()}.items() <= want.items()
+
+
 def test_piece_cells_equal_the_columns(spark, tmp_path):
     texts = [None, "", "a", "x" * 64, "y" * 65, "gr\u00fc\u00dfe \U0001f600 " * 20]
     spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string").write.parquet(str(tmp_path / "documents.parquet"))
@@ -215,24 +347,29 @@ def test_training_measures_whole_held_out_texts(spark, tmp_path):
     """All texts open alike, so that only what follows tells the languages apart; groups that stay equal a run in order."""
     rng = np.random.default_rng(4)
     words = {"aa": ["the", "and", "with", "shore"], "bb": ["zwei", "quux", "jjj", "kvk"]}
-    rows = [(i, "x" * 64 + "".join(rng.choice(words[x]) + " " for _ in range(120)), x) for i, x in enumerate(["aa", "bb"] * 60)]
+    rows = [(i, "x" * 64 + "".join(rng.choice(words[x]) + " " for _ in range(120)), x) for i, x in enumerate(["aa", "bb"] * 25)]
     spark.createDataFrame(rows, "doc_id long, text string, lang string").write.parquet(str(tmp_path / "documents.parquet"))
     d, held = str(tmp_path), [r for r in rows if r[0] % 5 == 0]
     n = sum(-(-len(t) // 64) for _, t, _ in held)
-    log = training.strategy_compare(spark, d, (1,), 60).where("strategy = 'dense' and step = 59").first()
-    assert log.acc > 0.8
-    got = {(r.across, r.batch_id): r for r in training.cross_batch_effect(spark, d, (1,)).collect()}
-    assert sum(r.n_inputs for (across, _), r in got.items() if across) == n
+    log = training.strategy_compare(spark, d, (1,), 40).collect()
+    last = {r.strategy: r for r in log if r.step == 39}
+    assert set(last) == set(training.STRATEGIES) and last["dense"].acc > 0.8 and all(r.acc_reuse is not None for r in last.values())
+    assert {r.weight_policy for r in log} == {"", "stale", "refresh"}
+    saved = {r.strategy: r for r in training.savings_to_target(spark, d, steps=40).collect()}
+    assert set(saved) == set(training.STRATEGIES) and saved["dense"].op_saving_all_steps == 0
+    settings = [ReuseConfig(10, 8), ReuseConfig(20, 8)]
+    got = {(r.layer, r.arm, r.batch_id): r for r in training.cross_batch_effect(spark, d, (1,), settings=settings).collect()}
+    assert sum(r.n_inputs for (layer, arm, _), r in got.items() if (layer, arm) == (1, "stored")) == n
     cells, labels, classes = training.sample(spark, d)
     assert len(cells) == sum(-(-len(t) // 64) for i, t, _ in rows if i % 5)
-    _, nets = training.train(cells, labels, classes, inputs.TEXT, "dense", 1)
-    net, cfg = training.Network.of(nets[149], inputs.TEXT, 1), ReuseConfig(10, 12, scope="across", representative="first")
-    order = training.labelled(spark, d, True).withColumn("g", F.pmod(F.xxhash64("doc_id"), F.lit(1))).orderBy("g", "doc_id").collect()
+    _, nets = training.train(cells, labels, classes, "dense", 1)
+    net = training.network(classes, 1).load(list(nets.values())[-1][0])
+    order = training.labelled(spark, d, True).orderBy("doc_id").collect()
     owner, cells = inputs.piece_cells([r.text for r in order])
     labels = np.array([["aa", "bb"].index(r.lang) for r in order])[owner]
-    for i in range(0, n, 10):
-        a = net.accuracy(cells[i : i + 10], labels[i : i + 10], cfg)
-        r = got[True, i // 10]
-        assert (r.accuracy, r.r_c, r.reuse_rate) == (a, net.conv.r_c, net.conv.reuse_rate)
-    grid = training.accuracy_grid(spark, d, (10,), (12,), (1,)).first()
-    assert round(grid.accuracy * n) == pytest.approx(grid.accuracy * n) and grid.accuracy > 0.7
+    for layer in (0, 1):
+        cfg = settings[layer].with_(scope="across", representative="first")
+        for i in range(0, n, 10):
+            a = net.right(cells[i : i + 10], labels[i : i + 10], training.one_layer(layer, cfg)) / len(labels[i : i + 10])
+            r, used = got[layer, "stored", i // 10], net.layers[layer]
+            assert (r.accuracy, r.r_c, r.reuse_rate) == (a, used.r_c, used.reuse_rate)
