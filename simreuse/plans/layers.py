@@ -35,10 +35,9 @@ def _dealt(texts: DataFrame) -> DataFrame:
     return texts.select("key", "text").repartition(4 * texts.sparkSession.sparkContext.defaultParallelism)
 
 
-def _pooled(owner: np.ndarray, y: np.ndarray, n: np.ndarray | None, keys: int) -> np.ndarray:
+def _pooled(owner: np.ndarray, y: np.ndarray, keys: int) -> np.ndarray:
     """Sums of the positive parts of the rows of every text; ``owner`` ascends and names all of them."""
-    y = np.maximum(y, 0)
-    return np.add.reduceat(y if n is None else y * n[:, None], np.searchsorted(owner, np.arange(keys)), axis=0)
+    return np.add.reduceat(np.maximum(y, 0), np.searchsorted(owner, np.arange(keys)), axis=0)
 
 
 def exact(texts: DataFrame, w: np.ndarray) -> DataFrame:
@@ -48,7 +47,7 @@ def exact(texts: DataFrame, w: np.ndarray) -> DataFrame:
         for b in _slices(batches):
             owner, packed = inputs.grams(b.column(1).to_pylist())
             y = np.concatenate([product(inputs.gram_cells(packed[a : a + 50_000]), w) for a in range(0, len(packed), 50_000)])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.bincount(owner)), pa.array(_pooled(owner, y, None, b.num_rows).sum(1))], ["key", "n_rows", "total"])
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.bincount(owner)), pa.array(_pooled(owner, y, b.num_rows).sum(1))], ["key", "n_rows", "total"])
 
     return _dealt(texts).mapInArrow(run, f"key {dict(texts.dtypes)['key']}, n_rows long, total long")
 
@@ -85,7 +84,9 @@ def reusing(texts: DataFrame, w: np.ndarray, cfg: ReuseConfig) -> DataFrame:
             both, n = np.unique(owner << 40 | packed, return_counts=True)
             some, inverse = np.unique(both & ((1 << 40) - 1), return_inverse=True)
             at = np.searchsorted(ids, signatures_of(inputs.gram_cells(some), cfg, family)[:, 0])
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows), pa.array(_pooled(both >> 40, results[at[inverse]], n, b.num_rows).sum(1))], ["key", "n_rows", "total"])
+            # Members of one id have one result, so a text's sum is its counts by id times the results' positive parts.
+            counts = np.bincount((both >> 40) * len(ids) + at[inverse], n, b.num_rows * len(ids)).astype(np.int64).reshape(-1, len(ids))
+            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(rows), pa.array(product(counts, np.maximum(results, 0)).sum(1))], ["key", "n_rows", "total"])
 
     return dealt.mapInArrow(run, f"key {dict(texts.dtypes)['key']}, n_rows long, total long")
 
