@@ -27,14 +27,14 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from simreuse.llm.hashing import slices
+from simreuse.llm.hashing import release, slices
 from simreuse.llm.pieces import Memory, chunks, gather
 from simreuse.session import ship
 
 LONG = 256  # the room for positions in a key
-MOST_CHUNKS, MOST_PIECES = 400_000, 400_000
-MOST_ROWS = 8 << 20
-SLICE = 4 << 20
+MOST_CHUNKS, MOST_PIECES = 200_000, 200_000
+MOST_ROWS = 4 << 20
+SLICE = 2 << 20
 
 #: key = piece * 256 + position; pair = left * 2^32 + right; a least ``choice`` is the leftmost pair of least rank.
 ENCODE = """
@@ -99,7 +99,7 @@ class TextCodec:
         import regex
 
         self.ranks, self.split, self.long = read_ranks(path), regex.compile(pattern).findall, long
-        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "384MB"})
+        self.db = duckdb.connect(":memory:", config={"threads": 1, "memory_limit": "192MB"})
         pair, merged = [], []
         for token, rank in self.ranks.items():
             for i in range(1, len(token)):
@@ -176,6 +176,7 @@ class TextCodec:
             self._table("coded", doc=np.repeat(np.arange(len(out)), np.diff(ends)), pos=np.arange(len(ids)), token=ids)
             for doc, raw in self.db.execute(DECODE).fetchall():
                 out[doc] = raw
+            self.db.execute("DROP TABLE coded")
         return out
 
 
@@ -193,6 +194,14 @@ def of_worker(path: str, pattern: str) -> TextCodec:
     return _CODECS[path, pattern]
 
 
+def forget() -> None:
+    """Drop this worker's codecs, so that an idle worker is small; the next task makes its own anew."""
+    for codec in _CODECS.values():
+        codec.db.close()
+    _CODECS.clear()
+    release()
+
+
 def _texts(docs: DataFrame) -> DataFrame:
     ship(docs.sparkSession)
     return docs.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("text").cast("string").alias("text"))
@@ -201,13 +210,16 @@ def _texts(docs: DataFrame) -> DataFrame:
 def round_trip(docs: DataFrame, path: str, pattern: str) -> DataFrame:
     """doc_id, n_tokens, ids_sha256, decoded_sha256 of every text; the last is of what the ids decode to."""
 
-    def run(batches):
+    def digests(b: pa.RecordBatch) -> pa.RecordBatch:
         codec, digest = of_worker(path, pattern), lambda x: hashlib.sha256(x).hexdigest()
-        for b in slices(batches, "text", SLICE):
-            ends, ids = codec.encode(b.column(1))
-            coded = pa.array([digest(x) for x in codec.spelled(ends, ids)], pa.string())
-            decoded = pa.array([digest(x) for x in codec.decode(ends, ids)], pa.string())
-            yield pa.RecordBatch.from_arrays([b.column(0), pa.array(np.diff(ends)), coded, decoded], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+        ends, ids = codec.encode(b.column(1))
+        coded = pa.array([digest(x) for x in codec.spelled(ends, ids)], pa.string())
+        decoded = pa.array([digest(x) for x in codec.decode(ends, ids)], pa.string())
+        return pa.RecordBatch.from_arrays([b.column(0), pa.array(np.diff(ends)), coded, decoded], ["doc_id", "n_tokens", "ids_sha256", "decoded_sha256"])
+
+    def run(batches):
+        yield from map(digests, slices(batches, "text", SLICE))
+        forget()
 
     return _texts(docs).mapInArrow(run, "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string")
 
@@ -220,6 +232,8 @@ def encode(docs: DataFrame, path: str, pattern: str) -> DataFrame:
         for b in slices(batches, "text", SLICE):
             ends, ids = codec.encode(b.column(1))
             yield pa.RecordBatch.from_arrays([b.column(0), pa.ListArray.from_arrays(pa.array(ends, pa.int32()), pa.array(ids, pa.int32()))], ["doc_id", "ids"])
+        del codec
+        forget()
 
     return _texts(docs).mapInArrow(run, "doc_id long, ids array<int>")
 
@@ -237,5 +251,7 @@ def decode(coded: DataFrame, path: str, pattern: str) -> DataFrame:
                 ends = np.concatenate([[0], np.cumsum(pc.fill_null(pc.list_value_length(col), 0).to_numpy(zero_copy_only=False))]).astype(np.int64)
                 raw = codec.decode(ends, col.flatten().to_numpy(zero_copy_only=False).astype(np.int32))
                 yield pa.RecordBatch.from_arrays([b.column(0), pa.array(raw, pa.binary())], ["doc_id", "raw"])
+        del codec
+        forget()
 
     return coded.select(F.col("doc_id").cast("long").alias("doc_id"), F.col("ids").cast("array<int>").alias("ids")).mapInArrow(run, "doc_id long, raw binary")

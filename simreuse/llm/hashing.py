@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import ctypes
+import gc
 from collections.abc import Iterator
 
 import numpy as np
@@ -29,6 +30,7 @@ def odd_constants(n: int, seed: int) -> np.ndarray:
 
 def release() -> None:
     """Give freed memory back at the end of a task, so that idle workers stay small."""
+    gc.collect()
     pa.default_memory_pool().release_unused()
     trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
     if trim:

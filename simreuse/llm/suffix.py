@@ -33,7 +33,7 @@ import pyarrow.compute as pc
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from simreuse.llm.hashing import Rolling
+from simreuse.llm.hashing import Rolling, release
 from simreuse.llm.repeats import BYTE_WINDOWS, Windows, byte_values, covered, packed, place_rows, places_within, spans_of, unpacked
 from simreuse.llm.rows import Rows, numbered
 from simreuse.llm.suffixes import suffix_array, suffix_arrays
@@ -41,7 +41,7 @@ from simreuse.session import bucketed, cut, discard, ship
 
 __all__ = ["late_windows", "remove_repeats", "repeat_table", "suffix_array", "suffix_arrays", "without_repeats"]
 
-SHARD = 2 << 20
+SHARD = 3 << 19
 MOST_CUTS = 1_000
 #: Shares of a window that its marks are as long as, after those of ``Windows``.
 GRAMS = (0.62, 1)
@@ -202,6 +202,8 @@ def _sorted_repeats(cuts: DataFrame, width: int, shard: int) -> DataFrame:
             number = np.cumsum(np.concatenate([[0], marks[1:] != marks[:-1]]))
             d, at, n = late_windows(t.column(4).to_pylist(), number, t.column(1).to_numpy(), t.column(2).to_numpy(), width, t.column(3).to_numpy())
             yield pa.RecordBatch.from_arrays([pa.array(d, pa.int64()), pa.array((at << 32) + n, pa.int64())], ["doc_id", "span"])
+            del t, marks, number, d, at, n
+        release()
 
     return cuts.repartition("mark").sortWithinPartitions("mark").mapInArrow(run, "doc_id long, span long")
 
