@@ -141,18 +141,21 @@ def judge(docs: DataFrame, trusted: DataFrame, n_buckets: int = 1 << 14, lost: f
     lines = F.filter(F.split(text, "\n"), lambda x: F.btrim(x, F.lit(SPACE)) != "")
     w = F.col("_words")
 
-    def mean(f: Column, weights: Column, first: Column) -> Column:
-        total = F.aggregate(f, F.lit(0).cast("long"), lambda a, x: a + F.get(weights, x + first))
-        return F.when(F.size(f) > 0, F.round(total / F.size(f)).cast("long")).otherwise(F.lit(0).cast("long"))
-
-    measured = docs.withColumns({"_words": words(F.col("text"))}).withColumns(
+    def means(f: Column, first: Column) -> Column:
+        """Both scores in one pass over the features."""
+        start = F.struct(F.lit(0).cast("long").alias("own"), F.lit(0).cast("long").alias("held"))
+        add = lambda a, x: F.struct((a["own"] + F.get(table, x)).alias("own"), (a["held"] + F.get(held, x + first)).alias("held"))
+        mean = lambda v, n: F.when(n > 0, F.round(v / n).cast("long")).otherwise(F.lit(0).cast("long"))
+        return F.aggregate(f, start, add, lambda a: F.struct(mean(a["own"], F.size(f)).alias("own"), mean(a["held"], F.size(f)).alias("held")))
+
+    measured = docs.withColumns({"_words": words(F.col("text")), "_first": fold() * n_buckets}).withColumns(
         {
             "n_words": F.size(w).cast("long"),
             "word_chars": F.char_length(F.translate(text, SPACE, "")).cast("long"),
             "n_symbols": (F.char_length(text) - F.char_length(F.translate(text, SYMBOLS, ""))).cast("long"),
             "n_dup_lines": _bind(lines, lambda x: F.size(x) - F.size(F.array_distinct(x))).cast("long"),
             "n_repeat_words": repeated_words(w),
-            "_scores": _bind(features(w, n_buckets), lambda f: F.struct(mean(f, table, F.lit(0)).alias("own"), _bind(fold() * n_buckets, lambda first: mean(f, held, first)).alias("held"))),
+            "_scores": _bind(features(w, n_buckets), lambda f: means(f, F.col("_first"))),
         }
     )
     out = ["n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "score", "base_failed", "kept"]
