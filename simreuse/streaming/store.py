@@ -11,17 +11,30 @@ from pyspark.sql.streaming.state import GroupStateTimeout
 from simreuse.config import ReuseConfig
 from simreuse.operators.cluster_reuse import Store, across
 from simreuse.operators.reuse import sign
-from simreuse.session import work_folder
+from simreuse.session import drop_folder, exists, work_folder
 
 
-def event_files(events: DataFrame, n: int = 20, order: list[int] | None = None) -> str:
-    """Events as ``n`` files in time order, or in another ``order``, for a stream that takes one at a time."""
+def event_files(events: DataFrame, n: int = 20, order: list[int] | None = None, closing: str = "") -> str:
+    """Events as ``n`` files in time order, or by ranges of ids in another ``order``, for a stream that takes one at a time.
+
+    With ``closing``, a last file holds one row without an id or a user, so long after the last event: it moves the
+    watermark past everything before it, and its own group never closes.
+    """
     spark, path = events.sparkSession, work_folder(events.sparkSession, "stream")
     e = events.withColumn("ts", F.col("ts").cast("timestamp"))
-    top = int(e.agg(F.max("event_id")).first()[0] or 0)
-    size = -(-(top + 1) // n)
+    if order is None:
+        # Slices of time: ids need not ascend in time, and what comes after its watermark would be lost.
+        at = F.unix_micros("ts")
+        cuts = e.agg(F.percentile_approx(at, [i / n for i in range(1, n)], 10_000)).first()[0] or []
+        part = sum((F.coalesce(at > c, F.lit(False)).cast("int") for c in cuts), F.lit(0))
+    else:
+        top = int(e.agg(F.max("event_id")).first()[0] or 0)
+        part = F.floor(F.col("event_id") / -(-(top + 1) // n))
     for i in order or range(n):
-        e.where((F.col("event_id") >= i * size) & (F.col("event_id") < (i + 1) * size)).coalesce(1).write.mode("append").parquet(f"{path}/part={i:03d}")
+        e.where(part == i).coalesce(1).write.mode("append").parquet(f"{path}/part={i:03d}")
+    if closing:
+        last = e.agg((F.max("ts") + F.expr(f"interval {closing}")).alias("ts"))
+        last.select(*[F.col(c) if c == "ts" else F.lit(None).cast(t).alias(c) for c, t in e.dtypes]).coalesce(1).write.parquet(f"{path}/part={n:03d}")
     return path
 
 
@@ -31,10 +44,24 @@ def read_events(spark: SparkSession, path: str) -> DataFrame:
 
 
 def run_to_table(stream: DataFrame, name: str, mode: str = "append") -> DataFrame:
-    """Run a stream over what is there and give the memory sink's table."""
-    q = stream.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", work_folder(stream.sparkSession, name)).trigger(availableNow=True).start()
-    q.awaitTermination()
-    return stream.sparkSession.table(name)
+    """Run a stream over what is there into files of the shared folder, and give them as a table.
+
+    Tasks write them, so the driver holds no rows. In complete mode each micro-batch writes the whole result, and the last
+    one is read.
+    """
+    spark, path, at = stream.sparkSession, work_folder(stream.sparkSession, f"{name}_rows"), [0]
+
+    def whole(batch: DataFrame, number: int) -> None:
+        batch.write.mode("overwrite").parquet(f"{path}/{number}")
+        if number != at[0]:
+            drop_folder(spark, f"{path}/{at[0]}")
+        at[0] = number
+
+    out = stream.writeStream.queryName(name).outputMode(mode).option("checkpointLocation", work_folder(spark, name)).trigger(availableNow=True)
+    (out.foreachBatch(whole) if mode == "complete" else out.format("parquet").option("path", path)).start().awaitTermination()
+    if not exists(spark, path):  # no micro-batch ran
+        return spark.createDataFrame([], stream.schema)
+    return spark.read.schema(stream.schema).parquet(f"{path}/{at[0]}" if mode == "complete" else path)
 
 
 def tumbling(events: DataFrame, every: str = "1 day", late: str = "2 days") -> DataFrame:
