@@ -74,6 +74,7 @@ def sliding(events: DataFrame, length: str = "7 days", every: str = "1 day") ->
 
 
 def sessions(events: DataFrame, gap: str = "1 hour") -> DataFrame:
+    """Sessions that the watermark has closed, once each, so that the state holds open ones only."""
     return events.withWatermark("ts", "1 day").groupBy(F.session_window("ts", gap), "user_id").agg(F.count("*").alias("n")).select("user_id", F.col("session_window.start").alias("start"), "n")
 
 

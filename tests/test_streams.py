@@ -32,3 +32,9 @@ def test_dedup_writes_files_and_loses_no_early_rows(spark, copies):
     got, rows, want = same(spark, "st_dedup", copies)
     assert rows == want and len(rows) == 1200
     assert got.inputFiles(), "rows lie in the driver"
+
+
+def test_sessions_close_and_are_written_once(spark, copies):
+    got, rows, want = same(spark, "st_session", copies)
+    assert rows == want and len({r[0] for r in rows}) == 15
+    assert got.inputFiles(), "rows lie in the driver"
