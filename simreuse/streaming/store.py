@@ -121,14 +121,23 @@ def stateful_reuse(rows: DataFrame, w: np.ndarray, cfg: ReuseConfig, ttl_ms: int
         if state.hasTimedOut:
             state.remove()
             return
-        rows = pd.concat(list(frames)).sort_values(["input_id", "row_id"], kind="stable")
+        ids, least, leader = [], None, None
+        for f in frames:
+            one, row = f["input_id"].to_numpy(), f["row_id"].to_numpy()
+            first = np.lexsort((row, one))[0]
+            if least is None or (one[first], row[first]) < least:
+                least, leader = (one[first], row[first]), np.array(f["vec"].iloc[first])
+            ids.append((one, row))
         if not state.exists:
             lo, hi = cuts[key[0]]
-            state.update(((np.asarray(rows["vec"].iloc[0]) @ w[lo:hi]).tolist(),))
+            state.update(((leader @ w[lo:hi]).tolist(),))
         if ttl_ms:
             state.setTimeoutDuration(ttl_ms)
-        out = state.get[0]
-        yield pd.DataFrame({"input_id": rows["input_id"], "row_id": rows["row_id"], "block_id": np.int32(key[0]), "part": [list(out)] * len(rows)})
+        # One row for many members: the result is handed to them outside Python.
+        out = list(state.get[0])
+        yield pd.DataFrame({"input_ids": [x for x, _ in ids], "row_ids": [x for _, x in ids], "block_id": np.int32(key[0]), "part": [out] * len(ids)})
 
     timeout = GroupStateTimeout.ProcessingTimeTimeout if ttl_ms else GroupStateTimeout.NoTimeout
-    return each.groupBy("block_id", "sig").applyInPandasWithState(run, f"input_id long, row_id long, block_id int, part array<{kind}>", f"out array<{kind}>", "append", timeout)
+    kept = each.groupBy("block_id", "sig").applyInPandasWithState(run, f"input_ids array<long>, row_ids array<long>, block_id int, part array<{kind}>", f"out array<{kind}>", "append", timeout)
+    members = F.explode(F.arrays_zip("input_ids", "row_ids")).alias("x")
+    return kept.select("block_id", "part", members).select("x.input_ids", "x.row_ids", "block_id", "part").toDF("input_id", "row_id", "block_id", "part")

@@ -38,3 +38,18 @@ def test_sessions_close_and_are_written_once(spark, copies):
     got, rows, want = same(spark, "st_session", copies)
     assert rows == want and len({r[0] for r in rows}) == 15
     assert got.inputFiles(), "rows lie in the driver"
+
+
+def test_windows_are_made_once_and_results_leave_python_by_group(spark, copies):
+    rows, n = relational.source("events", spark, copies)
+    before = spark.sparkContext.accumulator(0)
+
+    def counted(batches):
+        for b in batches:
+            before.add(b.num_rows)
+            yield b
+
+    relational.window_files(spark, rows.mapInArrow(counted, rows.schema), 1199)
+    assert before.value == rows.count()
+    got, rows, want = same(spark, "cr_stream_outputs", copies)
+    assert rows == want and got.inputFiles()
