@@ -8,7 +8,7 @@ from simreuse.plans import workloads
 D = "/root/testdata/sf0.01"
 
 
-@pytest.mark.parametrize("name", ["cost_forward_grid", "cost_cr_grid", "cost_backward_grid", "cost_step_grid", "hashing_pays", "length_ranges", "candidate_grids", "default_granularity", "plane_ranges", "candidate_schedule", "planes_fixed_point"])
+@pytest.mark.parametrize("name", ["cost_forward_grid", "cost_cr_grid", "cost_backward_grid", "cost_step_grid", "hashing_pays", "length_ranges", "candidate_grids", "default_granularity", "plane_ranges", "candidate_schedule", "planes_fixed_point", "plateau_switch"])
 def test_reads_a_table_and_equals_its_sql(spark, name):
     db = duckdb.connect()
     for t in ("documents", "embeddings", "events", "lineitem"):
